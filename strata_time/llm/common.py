@@ -13,8 +13,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def id_remainder(column: str, modulus: int) -> Column:
-    """crc32 of the id written as text, modulo ``modulus``; null for a null id."""
-    return F.crc32(F.col(column).cast("string")) % modulus
+    """crc32 of the id written as text, modulo ``modulus``; -1 for a null id."""
+    return F.coalesce(F.crc32(F.col(column).cast("string")) % modulus, F.lit(-1))
 
 
 def ascii_lower(text: Column) -> Column:

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from strata_time.llm import secret_scan, url_filter
+from strata_time.llm import language_id, quality, secret_scan, toxicity, url_filter
 
 
 def queries() -> dict:
     return {
+        "op1_language_id": language_id.op1_language_id,
+        "op3_toxicity": toxicity.op3_toxicity,
         "op4_secret_ownership": secret_scan.op4_secret_ownership,
+        "op5_quality": quality.op5_quality,
         "op7_url_reputation": url_filter.op7_url_reputation,
     }
 
