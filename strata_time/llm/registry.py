@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from strata_time.llm import language_id, quality, secret_scan, toxicity, url_filter
+from strata_time.llm import decontamination, language_id, quality, secret_scan, sentencepiece_codec, toxicity, url_filter
 
 
 def queries() -> dict:
@@ -11,6 +11,8 @@ def queries() -> dict:
         "op3_toxicity": toxicity.op3_toxicity,
         "op4_secret_ownership": secret_scan.op4_secret_ownership,
         "op5_quality": quality.op5_quality,
+        "op8_decontamination": decontamination.op8_decontamination,
+        "op9_sentencepiece": sentencepiece_codec.op9_sentencepiece,
         "op7_url_reputation": url_filter.op7_url_reputation,
     }
 
