@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from strata_time.llm import decontamination, language_id, quality, secret_scan, sentencepiece_codec, toxicity, url_filter
+from strata_time.llm import decontamination, language_id, near_dedup, quality, secret_scan, sentencepiece_codec, toxicity, url_filter
 
 
 def queries() -> dict:
@@ -13,9 +13,10 @@ def queries() -> dict:
         "op5_quality": quality.op5_quality,
         "op8_decontamination": decontamination.op8_decontamination,
         "op9_sentencepiece": sentencepiece_codec.op9_sentencepiece,
+        "op10_near_dedup": near_dedup.op10_near_dedup,
         "op7_url_reputation": url_filter.op7_url_reputation,
     }
 
 
 def oracle_sql() -> dict:
-    return {"op4_secret_ownership": secret_scan.oracle(), "op7_url_reputation": url_filter.oracle()}
+    return {"op4_secret_ownership": secret_scan.oracle(), "op7_url_reputation": url_filter.oracle(), "op10_near_dedup": near_dedup.oracle()}
