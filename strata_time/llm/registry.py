@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from strata_time.llm import decontamination, language_id, near_dedup, quality, secret_scan, sentencepiece_codec, toxicity, url_filter
+from strata_time.llm import ann, decontamination, language_id, near_dedup, quality, secret_scan, sentencepiece_codec, toxicity, url_filter
 
 
 def queries() -> dict:
     return {
         "op1_language_id": language_id.op1_language_id,
+        "op2_ann": ann.op2_ann,
         "op3_toxicity": toxicity.op3_toxicity,
         "op4_secret_ownership": secret_scan.op4_secret_ownership,
         "op5_quality": quality.op5_quality,
