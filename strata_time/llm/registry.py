@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from strata_time.llm import ann, decontamination, language_id, near_dedup, quality, secret_scan, sentencepiece_codec, toxicity, url_filter
+from strata_time.llm import ann, decontamination, language_id, near_dedup, quality, secret_scan, sentencepiece_codec, suffix_dedup, toxicity, url_filter
 
 
 def queries() -> dict:
@@ -15,6 +15,7 @@ def queries() -> dict:
         "op8_decontamination": decontamination.op8_decontamination,
         "op9_sentencepiece": sentencepiece_codec.op9_sentencepiece,
         "op10_near_dedup": near_dedup.op10_near_dedup,
+        "op6_suffix_dedup": suffix_dedup.op6_suffix_dedup,
         "op7_url_reputation": url_filter.op7_url_reputation,
     }
 
