@@ -22,7 +22,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -157,14 +157,15 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, least: int = 12, share: fl
     found = None
     for index in blocks(benchmark):
 
-        def run(batches: Iterator[pd.DataFrame], index: BenchmarkIndex = index) -> Iterator[pd.DataFrame]:
+        def run(batches: Iterator[pa.RecordBatch], index: BenchmarkIndex = index) -> Iterator[pa.RecordBatch]:
             for b in batches:
-                doc_ids = b["doc_id"].tolist()
-                for at, texts in _grouped(b["text"].tolist()):
-                    rows = [(doc_ids[at + k], *x) for k, xs in enumerate(index.leaks(texts, least, share)) for x in xs]
-                    yield pd.DataFrame(rows, columns=["doc_id", "item_id", "n_equal", "n_tokens", "first_token"])
+                for at, texts in _grouped(b.column("text").to_pylist()):
+                    rows = [(at + k, *x) for k, xs in enumerate(index.leaks(texts, least, share)) for x in xs]
+                    row, item, *rest = zip(*rows, strict=True) if rows else [()] * 5
+                    numbers = [pa.array(x, pa.int32()) for x in rest]
+                    yield pa.RecordBatch.from_arrays([b.column("doc_id").take(pa.array(row, pa.int64())), pa.array(item, pa.int64()), *numbers], names=["doc_id", "item_id", "n_equal", "n_tokens", "first_token"])
 
-        part = docs.select("doc_id", "text").mapInPandas(run, schema)
+        part = docs.select("doc_id", "text").mapInArrow(run, schema)
         found = part if found is None else found.unionByName(part)
     return docs.sparkSession.createDataFrame([], schema) if found is None else found
 
@@ -173,12 +174,12 @@ def drop_leaks(docs: DataFrame, benchmark: DataFrame, least: int = 12, share: fl
     """docs with the columns of documents -> the rows that leak no item, unchanged."""
     for index in blocks(benchmark):
 
-        def clean(batches: Iterator[pd.DataFrame], index: BenchmarkIndex = index) -> Iterator[pd.DataFrame]:
+        def clean(batches: Iterator[pa.RecordBatch], index: BenchmarkIndex = index) -> Iterator[pa.RecordBatch]:
             for b in batches:
-                for at, texts in _grouped(b["text"].tolist()):
-                    yield b.iloc[at : at + len(texts)][[not x for x in index.leaks(texts, least, share)]]
+                for at, texts in _grouped(b.column("text").to_pylist()):
+                    yield b.slice(at, len(texts)).filter(pa.array([not x for x in index.leaks(texts, least, share)], pa.bool_()))
 
-        docs = docs.mapInPandas(clean, docs.schema)
+        docs = docs.mapInArrow(clean, docs.schema)
     return docs
 
 

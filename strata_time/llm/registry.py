@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
 from strata_time.llm import ann, decontamination, language_id, near_dedup, quality, secret_scan, sentencepiece_codec, suffix_dedup, toxicity, url_filter
 
 
 def queries() -> dict:
     return {
+        "pipeline": corpus_pipeline.run,
         "op1_language_id": language_id.op1_language_id,
         "op2_ann": ann.op2_ann,
         "op3_toxicity": toxicity.op3_toxicity,

@@ -74,20 +74,20 @@ def _listed(spans: Column) -> Column:
 
 
 def scan(docs: DataFrame, o: Ownership = Ownership()) -> DataFrame:
-    """docs (doc_id, text, source) -> one row each: doc_id, row_id, base, live, owned, counts.
+    """docs (doc_id, text, source) -> one row each: doc_id, mark, row_id, base, live, owned, counts.
 
     ``base``, ``live`` and ``owned`` are arrays of spans: those of the base patterns, those (of
     any kind) whose value is owner-specific and looks live, and the added ones among the latter.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
-    spans = docs.select("doc_id", F.coalesce(F.col("source"), F.lit("")).alias("owner"), F.monotonically_increasing_id().alias("row_id"), text.alias("text")).select(
-        "doc_id", "owner", "row_id",
+    spans = docs.select("doc_id", F.xxhash64("text").alias("mark"), F.coalesce(F.col("source"), F.lit("")).alias("owner"), F.monotonically_increasing_id().alias("row_id"), text.alias("text")).select(
+        "doc_id", "mark", "owner", "row_id",
         F.concat(_spans(F.col("text"), ASSIGN, 0, value_group=2, least=6), _spans(F.col("text"), ACCESS, 1), _spans(F.col("text"), HEX, 2)).alias("base"),
         _spans(F.col("text"), TOKEN, 3).alias("tokens"),
     )
     apart = F.filter("tokens", lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
     with_hash = lambda xs: F.transform(xs, lambda x: F.struct(x["start"], x["rank"], x["end"], F.md5(x["value"]).alias("hash"), _live_looking(x["value"], o).alias("live")))
-    found = durable(spans.select("doc_id", "owner", "row_id", with_hash(F.col("base")).alias("base"), with_hash(apart).alias("extra")))
+    found = durable(spans.select("doc_id", "mark", "owner", "row_id", with_hash(F.col("base")).alias("base"), with_hash(apart).alias("extra")))
 
     held = found.select("row_id", "owner", F.explode(F.concat("base", "extra")).alias("x")).select("row_id", "owner", "x.*")
     by_owner = held.select("hash", "owner", "row_id").distinct().groupBy("hash", "owner").agg(F.count("*").alias("repos"))
@@ -106,7 +106,7 @@ def scan(docs: DataFrame, o: Ownership = Ownership()) -> DataFrame:
     none = F.array().cast("array<struct<start:int,rank:int,end:int>>")
     live = F.coalesce(F.col("live"), none)
     return found.join(judged, "row_id", "left").select(
-        "doc_id", "row_id", plain(F.col("base")).alias("base"), live.alias("live"),
+        "doc_id", "mark", "row_id", plain(F.col("base")).alias("base"), live.alias("live"),
         F.filter(live, lambda x: x["rank"] == 3).alias("owned"),
         F.coalesce("n_example", F.lit(0)).cast("long").alias("n_example"),
         F.coalesce("most_owners", F.lit(0)).cast("long").alias("most_owners"),
@@ -124,8 +124,9 @@ def _live_looking(value: Column, o: Ownership) -> Column:
 
 def redact(docs: DataFrame, o: Ownership = Ownership(), mark: str = "[SECRET]") -> DataFrame:
     """docs with the columns of documents -> the same rows; live spans are replaced by ``mark``."""
-    rows = durable(docs.withColumn("_row", F.monotonically_increasing_id()))
-    spans = scan(rows.select(F.col("_row").alias("doc_id"), "text", "source"), o).where(F.size("live") > 0).select(F.col("doc_id").alias("_row"), F.array_sort("live").alias("_live"))
+    # Rows of one id and one text have the same spans, so those two identify a row well enough.
+    spans = scan(docs.select("doc_id", "text", "source"), o).where(F.size("live") > 0).select(F.col("doc_id").alias("_id"), F.col("mark").alias("_mark"), F.array_sort("live").alias("_live"))
+    spans = spans.dropDuplicates(["_id", "_mark"])
     # Spans of two kinds may overlap: what is kept lies between the furthest end so far and the next start.
     walk = F.aggregate(
         "_live",
@@ -136,7 +137,7 @@ def redact(docs: DataFrame, o: Ownership = Ownership(), mark: str = "[SECRET]")
         ),
         lambda acc: F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, F.length("text"))),
     )
-    joined = rows.join(spans, "_row", "left").withColumn("text", F.when(F.col("_live").isNull(), F.col("text")).otherwise(walk))
+    joined = docs.join(spans, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_mark")), "left").withColumn("text", F.when(F.col("_live").isNull(), F.col("text")).otherwise(walk))
     if "n_chars" in docs.columns:
         joined = joined.withColumn("n_chars", F.when(F.col("_live").isNull(), F.col("n_chars")).otherwise(F.length("text").cast("long")))
     return joined.select(*docs.columns)

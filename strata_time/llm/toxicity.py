@@ -21,6 +21,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -169,16 +170,15 @@ def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").where(id_remainder("doc_id", 3) != 1).join(marks, "doc_id")
 
 
-def drop_toxic(docs: DataFrame, labels: DataFrame, model_docs: DataFrame | None = None) -> DataFrame:
+def drop_toxic(docs: DataFrame, labels: DataFrame, limit: float = 0.7) -> DataFrame:
     """docs with the columns of documents -> those that the classifier accepts, unchanged."""
-    model = fit(training_rows(docs if model_docs is None else model_docs, labels))
+    model = fit(training_rows(docs, labels))
 
-    def accepts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def accepts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            s = model.score([t if isinstance(t, str) else "" for t in b["text"]])
-            yield b[s < 0.7]
+            yield b.filter(pa.array(model.score([t or "" for t in b.column("text").to_pylist()]) < limit))
 
-    return docs.mapInPandas(accepts, docs.schema)
+    return docs.mapInArrow(accepts, docs.schema)
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
