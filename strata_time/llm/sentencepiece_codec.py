@@ -20,7 +20,9 @@ from __future__ import annotations
 
 import re
 import struct
+from array import array
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +35,7 @@ MARK = "▁"
 _WORD = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")
 _BASE = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
-_STORE = 300_000  # words
+_STORE = 600_000  # words
 _LONG = 48
 _GROUP_CHARS = 2_000_000
 
@@ -86,13 +88,6 @@ def read_model(raw: bytes) -> tuple[list[str], np.ndarray, np.ndarray, bool]:
     return pieces, np.array(scores), np.array(types), prefix
 
 
-def _hash(points: np.ndarray) -> int:
-    h = 0
-    for p in points:
-        h = (h * _BASE + int(p) + 1) & _MASK
-    return h
-
-
 class Codec:
     def __init__(self, raw: bytes):
         self.pieces, self.scores, types, self.prefix = read_model(raw)
@@ -102,9 +97,17 @@ class Codec:
         self.fallback = float(self.scores[normal].min()) - 10 if normal else -10.0
         self.longest = max((len(self.pieces[i]) for i in normal), default=1)
         self.crosses = any(MARK in self.pieces[i].lstrip(MARK) for i in normal)
-        keys = np.array([_hash(np.array(list(map(ord, self.pieces[i])))) for i in normal], np.uint64)
+        # Sorted keys of all pieces and of their beginnings; the latter have no id.
+        known: dict[int, int] = {}
+        for i in normal:
+            h = 0
+            for ch in self.pieces[i]:
+                h = (h * _BASE + ord(ch) + 1) & _MASK
+                known.setdefault(h, -1)
+            known[h] = i
+        keys = np.array(list(known), np.uint64)
         order = np.argsort(keys)
-        self.keys, self.key_id = keys[order], np.array(normal)[order]
+        self.keys, self.key_id = keys[order], np.array(list(known.values()), np.int64)[order]
         self.text = [bytes([int(p[1:-1], 16)]) if types[i] == 6 else b"" if types[i] in (2, 3) else p.replace(MARK, " ").encode() for i, p in enumerate(self.pieces)]
         self.sizes = np.array([len(p) for p in self.pieces])
         self.seen = np.zeros(1 << 22, bool)
@@ -115,8 +118,7 @@ class Codec:
 
     def _forget(self) -> None:
         self.at.clear()
-        self.start, self.flat = [0], []
-        self.joined = (np.zeros(1, np.int64), np.zeros(0, np.int32))
+        self.start, self.flat = array("q", [0]), array("i")
 
     def _prefix_hashes(self, points: np.ndarray) -> np.ndarray:
         """points (words, length) -> hashes of the first 0..length characters."""
@@ -125,15 +127,13 @@ class Codec:
             h[:, j + 1] = h[:, j] * self.power[1] + points[:, j] + np.uint64(1)
         return h
 
-    def _probe(self, keys: np.ndarray) -> np.ndarray:
-        """Piece ids of substring hashes, -1 where there is no such piece."""
-        out = np.full(keys.shape, -1, np.int64)
+    def _probe(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which substring hashes begin some piece, and the ids of those (-1: only a beginning)."""
         likely = np.flatnonzero(self.seen[keys >> np.uint64(42)])
-        if len(likely):
-            some = keys[likely]
-            k = np.minimum(np.searchsorted(self.keys, some), len(self.keys) - 1)
-            out[likely] = np.where(self.keys[k] == some, self.key_id[k], -1)
-        return out
+        some = keys[likely]
+        k = np.minimum(np.searchsorted(self.keys, some), len(self.keys) - 1)
+        equal = self.keys[k] == some
+        return likely[equal], self.key_id[k[equal]]
 
     def _segment_equal(self, words: list[str], length: int) -> list[list[int]]:
         rows = np.arange(len(words))
@@ -141,21 +141,25 @@ class Codec:
         h = np.ascontiguousarray(self._prefix_hashes(points).T)
         best = np.full((length + 1, len(words)), -np.inf)
         best[0] = 0
-        size, piece = np.ones((length + 1, len(words)), np.int64), np.full((length + 1, len(words)), -1, np.int64)
-        for end in range(1, length + 1):
-            for n in range(min(end, self.longest), 0, -1):
-                ids = self._probe(h[end] - h[end - n] * self.power[n])
+        size, piece = np.ones((length + 1, len(words)), np.int8), np.full((length + 1, len(words)), -1, np.int32)
+        for start in range(length):
+            live = rows  # words whose substring from here may still grow into a piece
+            for n in range(1, min(self.longest, length - start) + 1):
+                end = start + n
+                found, ids = self._probe(h[end, live] - h[start, live] * self.power[n])
+                live = live[found]
+                whole = ids >= 0
+                at, ids = live[whole], ids[whole]
+                total = best[start, at] + self.scores[ids]
+                won = total > best[end, at]
+                at = at[won]
+                best[end, at], size[end, at], piece[end, at] = total[won], n, ids[won]
                 if n == 1:
-                    total = best[end - 1] + np.where(ids >= 0, self.scores[ids], self.fallback)
-                    better = np.flatnonzero(total > best[end])
-                else:
-                    found = np.flatnonzero(ids >= 0)
-                    total = best[end - n, found] + self.scores[ids[found]]
-                    won = total > best[end, found]
-                    better, total = found[won], total[won]
-                    best[end, better], size[end, better], piece[end, better] = total, n, ids[better]
-                    continue
-                best[end, better], size[end, better], piece[end, better] = total[better], n, ids[better]
+                    total = best[start] + self.fallback
+                    at = np.flatnonzero(total > best[end])
+                    best[end, at], size[end, at], piece[end, at] = total[at], 1, -1
+                if not len(live):
+                    break
         # All words walk back together; words with byte pieces or a hash that two strings share walk alone.
         end, steps, odd = np.full(len(words), length), [], np.zeros(len(words), bool)
         while (live := end > 0).any():
@@ -177,7 +181,11 @@ class Codec:
         for cut in range(0, len(word), block):
             part = np.frombuffer(word[max(0, cut - self.longest) : cut + block].encode("utf-32-le"), np.uint32).astype(np.uint64)[None]
             h, shift = self._prefix_hashes(part)[0], max(0, cut - self.longest)
-            ids = {n: self._probe(h[n:] - h[:-n] * self.power[n]) for n in range(1, min(self.longest, part.shape[1]) + 1)}
+            ids = {}
+            for n in range(1, min(self.longest, part.shape[1]) + 1):
+                found, which = self._probe(h[n:] - h[:-n] * self.power[n])
+                ids[n] = np.full(len(h) - n, -1, np.int64)
+                ids[n][found] = which
             for end in range(cut + 1, min(cut + block, len(word)) + 1):
                 for n in range(min(end, self.longest), 0, -1):
                     i = int(ids[n][end - n - shift]) if end - n >= shift else -1
@@ -212,7 +220,6 @@ class Codec:
                     self.at[w] = len(self.start) - 1
                     self.flat.extend(ids)
                     self.start.append(len(self.flat))
-        self.joined = np.array(self.start, np.int64), np.array(self.flat, np.int32)
 
     def words(self, text: str) -> list[str]:
         if not text:
@@ -223,13 +230,15 @@ class Codec:
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids, and where each text's ids start (one more than there are texts)."""
         cut = [self.words(t) for t in texts]
+        get = self.at.__getitem__
         if len(self.at) > _STORE:
             self._forget()
         new = set().union(*cut) - self.at.keys()
         if new:
-            self._learn(sorted(new))
-        start, flat = self.joined
-        which = np.fromiter((self.at[w] for ws in cut for w in ws), np.int64, sum(map(len, cut)))
+            self._learn(list(new))
+        # Copies: arrays that numpy still looks into cannot grow.
+        start, flat = np.array(self.start, np.int64), np.array(self.flat, np.int32)
+        which = np.fromiter(map(get, chain.from_iterable(cut)), np.int64, sum(map(len, cut)))
         sizes = start[which + 1] - start[which]
         offset = np.cumsum(sizes) - sizes
         ids = flat[np.repeat(start[which] - offset, sizes) + np.arange(sizes.sum())] if len(which) else np.zeros(0, np.int32)
