@@ -31,7 +31,7 @@ from strata_time.llm.learning import BoostedTrees, isotonic
 #: Seed lexicon of insults, and second-person words of five languages.
 SEED = frozenset("idiot idiots moron morons stupid dumb loser losers scum trash worthless pathetic disgusting clown clowns jerk creep filth vermin fool imbecile dummkopf abschaum trottel crétin imbécile ordure connard débile idiota estúpido imbécil basura asqueroso".split())
 SECOND_PERSON = frozenset("you your yours yourself ur u du dich dir dein deine ihr euch tu te toi ton ta tes vous votre vos tú ti tuyo usted ustedes vosotros voi".split())
-_LEET = str.maketrans("013457@$!|", "oleastasil")
+_LEET = tuple(str.maketrans("013457@$!|", f"o{one}eastasi{one}") for one in "il")  # 1 and | stand for either
 _INNER = re.compile(r"\S*[^\W\d_][0-9@$!|*._-]+[^\W\d_]\S*")
 _SPACED = re.compile(r"(?<!\w)(?:\w[ .*_-]){3,}\w(?!\w)")
 _WORDS = re.compile(r"\w+")
@@ -76,7 +76,7 @@ def features(text: str, learned: dict[str, float]) -> list[float]:
     hidden = 0
     if inside:
         for w in _INNER.findall(low):
-            for plain in {re.sub(r"[\W\d_]+", "", w.translate(_LEET)), re.sub(r"[\W\d_]+", "", w)}:
+            for plain in {re.sub(r"[\W\d_]+", "", x) for x in (w, *map(w.translate, _LEET))}:
                 hidden += (plain in SEED or plain in learned) and plain not in words
     if single > 3:
         hidden += sum((p := re.sub(r"[\W_]+", "", w)) in SEED or p in learned for w in _SPACED.findall(low))
