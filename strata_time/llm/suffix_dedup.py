@@ -80,7 +80,8 @@ def _digest(run: np.ndarray, up: np.ndarray, start: np.ndarray, stop: np.ndarray
 
 
 def anchors(raw: bytes, r: Repeats) -> list[tuple[np.ndarray, ...]]:
-    """Per piece: class hash, context digest, first and last window start, runs of equal contexts merged."""
+    """Per piece: class hash, context digest, first and last window start, last start of a run of equal
+    contexts, their number, and where the anchor lies in the context."""
     out = []
     window = r.length - r.grain + 1
     for cut in range(0, max(len(raw) - r.length + 1, 0), _PIECE):
@@ -108,7 +109,7 @@ def anchors(raw: bytes, r: Repeats) -> list[tuple[np.ndarray, ...]]:
         head = np.flatnonzero(~same)
         many = np.diff(np.concatenate([head, [len(first)]]))
         final = last[np.concatenate([head[1:], [len(first)]]) - 1]
-        out.append((klass[head].view(np.int64), context[head].view(np.int64), first[head] + cut, last[head] + cut, final + cut, many))
+        out.append((klass[head].view(np.int64), context[head].view(np.int64), first[head] + cut, last[head] + cut, final + cut, many, (where[first] - first)[head]))
     return out
 
 
@@ -191,6 +192,31 @@ def repeated_starts(parts: list[bytes], length: int) -> list[np.ndarray]:
     return [hit[lo:hi] - s for s, lo, hi in zip(begins, np.searchsorted(owner, np.arange(len(parts))), np.searchsorted(owner, np.arange(len(parts)), "right"), strict=True)]
 
 
+def promising(classes: list[int], raws: list[bytes], anchor: list[int], r: Repeats, cuts: int = 8) -> list[tuple[int, int, int]]:
+    """(row, first, end) of the stretches of contexts in which a window can be repeated.
+
+    Windows are told apart by how many bytes lie left of their anchor. All those of one range of
+    that number share a core of bytes; where no other context of the class has the same core, none
+    of them is repeated. This loses no window: equal windows have equal cores.
+    """
+    width = -(-(r.length - r.grain + 1) // cuts)
+    ranges = [(a, min(a + width, r.length - r.grain + 1)) for a in range(0, r.length - r.grain + 1, width)]
+    count: dict[tuple, int] = {}
+    mine: list[list[tuple[int, int, tuple]]] = []
+    for k, raw, at in zip(classes, raws, anchor, strict=True):
+        own = [(a, b, (k, a, raw[at - a : at + r.length - b + 1])) for a, b in ranges if at >= a and at + r.length - b + 1 <= len(raw)]
+        mine.append(own)
+        for _, _, core in own:
+            count[core] = count.get(core, 0) + 1
+    out = []
+    for i, own in enumerate(mine):
+        hit = [(a, b) for a, b, core in own if count[core] > 1]
+        if hit:
+            low, high = hit[0][0], hit[-1][1] - 1  # fewest and most bytes to the left
+            out.append((i, max(0, anchor[i] - high), min(len(raws[i]), anchor[i] - low + r.length)))
+    return out
+
+
 def _ranges(starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """First and last of runs of consecutive starts."""
     if not len(starts):
@@ -210,22 +236,22 @@ def removed_ranges(docs: DataFrame, r: Repeats = Repeats()) -> DataFrame:
     def anchored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for d, mark, text in zip(batch.column("d").to_pylist(), batch.column("mark").to_pylist(), batch.column("text").to_pylist(), strict=True):
-                for klass, context, first, last, final, many in anchors((text or "").encode("utf-8", "replace"), r):
+                for klass, context, first, last, final, many, anchor in anchors((text or "").encode("utf-8", "replace"), r):
                     n = len(klass)
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(n, d, np.int64)), pa.array(np.full(n, mark, np.int64)), pa.array(klass), pa.array(context), *(pa.array(x.astype(np.int32)) for x in (first, last, final, many))],
-                        names=["d", "mark", "klass", "context", "lo", "hi", "final", "many"],
+                        [pa.array(np.full(n, d, np.int64)), pa.array(np.full(n, mark, np.int64)), pa.array(klass), pa.array(context), *(pa.array(x.astype(np.int32)) for x in (first, last, final, many, anchor))],
+                        names=["d", "mark", "klass", "context", "lo", "hi", "final", "many", "anchor"],
                     )
 
-    found = durable(keyed.mapInArrow(anchored, "d long, mark long, klass long, context long, lo int, hi int, final int, many int"))
-    place = F.struct("d", "mark", "lo", "hi")
+    found = durable(keyed.mapInArrow(anchored, "d long, mark long, klass long, context long, lo int, hi int, final int, many int, anchor int"))
+    place = F.struct("d", "mark", "lo", "hi", "anchor")
     contexts = found.groupBy("klass", "context").agg(F.sum("many").alias("n"), F.min(place).alias("one"))
     classes = contexts.groupBy("klass").agg(F.count("*").alias("different"), F.sum("n").alias("all"), F.sum(F.col("one.hi") - F.col("one.lo") + r.length).alias("bytes")).where(F.col("all") > 1)
     judged = durable(contexts.join(classes, "klass").select("klass", "context", "n", "one", "different", "bytes"))
 
     # Contexts to sort: one of each, with its bytes.
     wanted = judged.where("different > 1").select("klass", "context", "different", "one.*")
-    by_row = wanted.groupBy("d", "mark").agg(F.collect_list(F.struct("klass", "context", "different", "lo", "hi")).alias("xs"))
+    by_row = wanted.groupBy("d", "mark").agg(F.collect_list(F.struct("klass", "context", "different", "lo", "hi", "anchor")).alias("xs"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -233,18 +259,19 @@ def removed_ranges(docs: DataFrame, r: Repeats = Repeats()) -> DataFrame:
                 raw = text.encode("utf-8", "replace")
                 yield pa.RecordBatch.from_pydict({
                     "klass": pa.array([x["klass"] for x in xs], pa.int64()), "context": pa.array([x["context"] for x in xs], pa.int64()),
-                    "different": pa.array([x["different"] for x in xs], pa.int64()),
+                    "different": pa.array([x["different"] for x in xs], pa.int64()), "anchor": pa.array([x["anchor"] for x in xs], pa.int32()),
                     "raw": pa.array([raw[x["lo"] : x["hi"] + r.length] for x in xs], pa.binary()),
                 })
 
-    texts = keyed.select("d", "mark", "text").join(by_row, ["d", "mark"]).select("text", "xs").mapInArrow(cut, "klass long, context long, different long, raw binary")
+    texts = keyed.select("d", "mark", "text").join(by_row, ["d", "mark"]).select("text", "xs").mapInArrow(cut, "klass long, context long, different long, anchor int, raw binary")
     texts = durable(texts.dropDuplicates(["klass", "context"]))
     total = texts.where(F.col("different") <= r.large).agg(F.sum(F.length("raw"))).first()[0] or 0
     tasks = max(1, -(-total // r.task_bytes))
 
     def sorted_task(g: pd.DataFrame) -> pd.DataFrame:
-        starts = repeated_starts(list(g["raw"]), r.length)
-        rows = [(k, c, *map(np.ndarray.tolist, _ranges(s))) for k, c, s in zip(g["klass"], g["context"], starts, strict=True) if len(s)]
+        kept = promising(g["klass"].tolist(), list(g["raw"]), g["anchor"].tolist(), r)
+        starts = repeated_starts([g["raw"].iat[i][lo:hi] for i, lo, hi in kept], r.length) if kept else []
+        rows = [(g["klass"].iat[i], g["context"].iat[i], *map(np.ndarray.tolist, _ranges(s + lo))) for (i, lo, _), s in zip(kept, starts, strict=True) if len(s)]
         return pd.DataFrame(rows, columns=["klass", "context", "firsts", "lasts"])
 
     out = "klass long, context long, firsts array<int>, lasts array<int>"
