@@ -56,16 +56,20 @@ class NearDedup:
 
     words: int = 5
     similarity: float = 0.8
-    sketch: int = 128
+    sketch: int = 160
     listed: int = 32
     keys: int = 10
     hot: int = 64
     slack: float = 5.0
-    block: int = 256
+    block: int = 1024
 
-    def least_estimate(self) -> float:
-        s = self.similarity
-        return s - self.slack * (s * (1 - s) / self.sketch) ** 0.5
+    def least_estimate(self, na: np.ndarray, nb: np.ndarray) -> np.ndarray:
+        """Estimate that two sets of these sizes reach if they reach the limit. The smallest values
+        of a union are drawn from it without replacement, so that the error goes to zero as the
+        sketch nears the whole union; two values more allow for equal halves of hashes."""
+        s, union = self.similarity, np.maximum((na + nb) / (1 + self.similarity), 2)
+        rest = np.clip((union - self.sketch) / (union - 1), 0, 1)
+        return s - self.slack * np.sqrt(s * (1 - s) / np.minimum(self.sketch, union) * rest) - 2 / self.sketch
 
 
 def _mix(h: np.ndarray) -> np.ndarray:
@@ -138,20 +142,20 @@ def union_estimate(a: np.ndarray, b: np.ndarray, k: int) -> float:
     return int((rank < k).sum()) / k
 
 
-def _block_estimates(a: list[np.ndarray], b: list[np.ndarray], least: float, k: int) -> list[tuple[int, int]]:
-    """Pairs whose sketches share enough values to reach the estimate, then those that do."""
+def _shared_counts(a: list[np.ndarray], b: list[np.ndarray], width: int = 4096) -> np.ndarray:
+    """Number of common values of every left and right set, by products of narrow 0/1 matrices."""
     values, inverse = np.unique(np.concatenate(a + b), return_inverse=True)
-    sizes = [len(x) for x in a + b]
-    row = np.repeat(np.arange(len(sizes)), sizes)
     counts = np.bincount(inverse, minlength=len(values))
+    row = np.repeat(np.arange(len(a) + len(b)), [len(x) for x in a + b])
     shared = counts[inverse] > 1  # others never meet
-    dense = np.zeros((len(sizes), int((counts > 1).sum())), np.float32)
-    column = np.cumsum(counts > 1) - 1
-    dense[row[shared], column[inverse[shared]]] = 1
-    common = dense[: len(a)] @ dense[len(a) :].T
-    # Common values of the two sketches are at least those among the k smallest of the union.
-    smaller = np.minimum(np.array(sizes[: len(a)])[:, None], np.array(sizes[len(a) :])[None])
-    return [(i, j) for i, j in zip(*np.nonzero(common >= least * smaller * 0.999), strict=True) if union_estimate(a[i], b[j], k) >= least]
+    column, row = (np.cumsum(counts > 1) - 1)[inverse[shared]], row[shared]
+    out = np.zeros((len(a), len(b)), np.float32)
+    for start in range(0, int((counts > 1).sum()), width):
+        here = (column >= start) & (column < start + width)
+        dense = np.zeros((len(a) + len(b), width), np.float32)
+        dense[row[here], column[here] - start] = 1
+        out += dense[: len(a)] @ dense[len(a) :].T
+    return out
 
 
 def _sketches(docs: DataFrame, c: NearDedup) -> DataFrame:
@@ -179,24 +183,25 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
     """pairs (a, b) of nodes -> those whose full sets reach the limit. texts (node, text)."""
     percent = round(100 * c.similarity)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last: tuple[bytes | None, np.ndarray] = (None, np.zeros(0, np.uint64))
-        for p in batches:
-            keep = []
-            for a, b, x, y in zip(p["a"], p["b"], p["ta"], p["tb"], strict=True):
-                if b != last[0]:
-                    last = (b, shingle_set(y, c.words))
-                keep.append(similar(shingle_set(x, c.words), last[1], percent))
-            yield p.loc[keep, ["a", "b"]]
+        for whole in batches:
+            for at in range(0, whole.num_rows, 64):  # few texts at once leave Arrow's memory
+                p = whole.slice(at, 64)
+                keep = []
+                for b, x, y in zip(p.column("b").to_pylist(), p.column("ta").to_pylist(), p.column("tb").to_pylist(), strict=True):
+                    if b != last[0]:
+                        last = (b, shingle_set(y, c.words))
+                    keep.append(similar(shingle_set(x, c.words), last[1], percent))
+                yield p.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     used = texts.join(pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct(), "node", "left_semi")
     with_a = pairs.join(used.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a")
-    return with_a.join(used.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").mapInPandas(run, "a binary, b binary")
+    return with_a.join(used.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary")
 
 
 def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
     """nodes (node, n, sketch, low), texts (node, text) -> confirmed links (a, b) that connect all that is connected."""
-    least = c.least_estimate()
     held = nodes.select("node", F.explode("low").alias("v"))
     lists = held.groupBy("v").agg(F.count("*").alias("size"))
     sized = held.join(lists, "v").groupBy("node").agg(F.array_sort(F.collect_list(F.struct("v", "size"))).alias("xs"))
@@ -204,54 +209,111 @@ def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
     warm = F.filter("xs", lambda x: x["size"] > c.hot)
     mostly_hot = F.size("warm") * 4 >= F.size("xs")
     chosen = sized.select("node", "xs", cool.alias("cool"), warm.alias("warm")).select("node", F.concat(F.slice("cool", 1, c.keys), F.when(mostly_hot, F.slice("warm", 1, c.keys)).otherwise(F.slice("warm", 1, 0))).alias("keys"))
-    member = durable(chosen.select("node", F.explode("keys").alias("x")).where("x.size > 1").select("node", F.col("x.v").alias("v")))
+    member = durable(chosen.select("node", F.explode("keys").alias("x")).where("x.size > 1").select("node", F.col("x.v").alias("v"), (F.col("x.size") > c.hot).alias("hot")))
 
-    # Leaders: three members of each list, by three hashes.
-    led = member.groupBy("v").agg(*[F.min(F.struct(F.xxhash64(F.lit(s), "node"), "node")).alias(f"l{s}") for s in (1, 2, 3)], F.count("*").alias("size")).where("size > 1")
-    star = member.join(led, "v").select("node", F.explode(F.array("l1.node", "l2.node", "l3.node")).alias("leader")).where("node <> leader")
-    star = star.select(F.col("node").alias("a"), F.col("leader").alias("b")).distinct()
     sketch = nodes.select("node", "n", "sketch")
+    of = lambda side: sketch.select(F.col("node").alias(side), F.col("n").alias("n" + side), F.col("sketch").alias("s" + side))
+    near = (F.col("na") >= c.similarity * F.col("nb")) & (F.col("nb") >= c.similarity * F.col("na"))
 
     def estimated(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for p in batches:
             e = [union_estimate(np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32), c.sketch) for x, y in zip(p["sa"], p["sb"], strict=True)]
             q = p[["a", "b"]].assign(estimate=e)
-            yield q[q["estimate"] >= least]
-
-    of = lambda side: sketch.select(F.col("node").alias(side), F.col("n").alias("n" + side), F.col("sketch").alias("s" + side))
-    near = (F.col("na") >= c.similarity * F.col("nb")) & (F.col("nb") >= c.similarity * F.col("na"))
-    rated = star.join(of("a"), "a").join(of("b"), "b").where(near).mapInPandas(estimated, "a binary, b binary, estimate double")
-    best = durable(rated.groupBy("a").agg(F.max(F.struct("estimate", "b")).alias("x")).select("a", F.col("x.b").alias("b")))
-    first = durable(_confirmed(best, texts, c))
+            yield q[q["estimate"] >= c.least_estimate(p["na"].to_numpy(float), p["nb"].to_numpy(float))]
+
+    def stars(listed: DataFrame, seeds: tuple[int, ...]) -> DataFrame:
+        """listed (node, v, hot, part): every member against some leaders of its lists, chosen by
+        hash; its best one of another part is confirmed. Hot lists have leaders of their own, so
+        that a member of a large group meets many."""
+        rank = lambda s: F.xxhash64(F.lit(s), F.when(F.col("hot"), F.col("v")).otherwise(0), "node")
+        led = listed.groupBy("v").agg(*[F.min(F.struct(rank(s), "node", "part")).alias(f"l{s}") for s in seeds], F.count("*").alias("size")).where("size > 1")
+        star = listed.join(led, "v").select("node", "part", F.explode(F.array(*[f"l{s}" for s in seeds])).alias("x")).where("part <> x.part")
+        star = star.select(F.col("node").alias("a"), F.col("x.node").alias("b")).distinct()
+        rated = star.join(of("a"), "a").join(of("b"), "b").where(near).mapInPandas(estimated, "a binary, b binary, estimate double")
+        best = durable(rated.groupBy("a").agg(F.max(F.struct("estimate", "b")).alias("x")).select("a", F.col("x.b").alias("b")))
+        return durable(_confirmed(best, texts, c))
+
+    first = stars(member.withColumn("part", F.col("node")), (1, 2, 3))
+    for seeds in ((4, 5, 6), (7, 8, 9)):  # large lists again, between the parts that they still have
+        joined = connected_components(first)
+        warm_part = durable(member.where("hot").join(joined, "node", "left").select("node", "v", "hot", F.coalesce("component", "node").alias("part")))
+        mixed = warm_part.groupBy("v").agg(F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("v")
+        first = durable(first.unionByName(stars(warm_part.join(mixed, "v"), seeds)))
 
     # What the stars left apart: lists with several components, block against block.
     joined = connected_components(first)
     now = durable(member.join(joined, "node", "left").select("node", "v", F.coalesce("component", "node").alias("part")))
     apart = now.groupBy("v").agg(F.count("*").alias("size"), F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("v", F.ceil(F.col("size") / c.block).cast("int").alias("blocks"))
+    # A list of several blocks is first split by length: similar sets lie in one band or the next.
+    band = F.floor(F.log("n") / F.log(F.lit(1 / c.similarity))).cast("int")
+    split = F.when(F.col("blocks") > 1, F.array("band", F.col("band") + 1)).otherwise(F.array(F.lit(-1)))
+    dealt = durable(now.join(apart.select("v", "blocks"), "v").join(nodes.select("node", "n"), "node").withColumn("band", band).withColumn("cell", F.explode(split)).drop("blocks"))
+    banded = dealt.groupBy("v", "cell").agg(F.count("*").alias("size"), F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("v", "cell", F.ceil(F.col("size") / c.block).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
+    keys_of = member.groupBy("node").agg(F.sort_array(F.collect_list("v")).alias("ks"))
     cells = (
-        now.join(apart, "v")
+        dealt.join(banded, ["v", "cell"])
         .withColumn("own", own)
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-        .select("node", "part", "v", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+        .select("node", "part", "band", "v", "cell", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
         .join(sketch, "node")
+        .join(keys_of, "node")
     )
 
-    def crossed(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
-        _, i, j = key
-        left, right = g[g["own"] == i], g[g["own"] == j]
-        if not len(left) or not len(right):
-            return pd.DataFrame({"a": [], "b": []})
-        unpacked = lambda x: [np.frombuffer(s, np.uint32) for s in x["sketch"]]
-        a, b, pa, pb, na, nb = left["node"].values, right["node"].values, left["part"].values, right["part"].values, left["n"].values, right["n"].values
-        found = [
-            (min(a[x], b[y]), max(a[x], b[y]))
-            for x, y in _block_estimates(unpacked(left), unpacked(right), least, c.sketch)
-            if pa[x] != pb[y] and min(na[x], nb[y]) >= c.similarity * max(na[x], nb[y])
-        ]
-        return pd.DataFrame(sorted(set(found)), columns=["a", "b"])
-
-    rest = durable(cells.groupBy("v", "i", "j").applyInPandas(crossed, "a binary, b binary").distinct())
+    def crossed(g: dict[str, np.ndarray], at: np.ndarray) -> list[tuple[bytes, bytes]]:
+        """Pairs of one cell of one list, its rows being ``at``."""
+        v, cell, i, j = (int(g[k][at[0]]) for k in ("v", "cell", "i", "j"))
+        own, part, n = g["own"][at], g["part"][at], g["n"][at]
+        left, right = at[own == i], at[own == j]
+        if not len(left) or not len(right) or (part == part[0]).all():
+            return []
+        if len(at) <= 6:  # too few for matrices
+            out = []
+            for x, y in ((x, y) for k, x in enumerate(left) for y in (right[k + 1 :] if i == j else right)):
+                if g["part"][x] != g["part"][y] and min(g["n"][x], g["n"][y]) >= c.similarity * max(g["n"][x], g["n"][y]) and (cell < 0 or max(g["band"][x], g["band"][y]) == cell):
+                    common = np.intersect1d(g["ks"][x], g["ks"][y])
+                    if common[0] == v and union_estimate(np.frombuffer(g["sketch"][x], np.uint32), np.frombuffer(g["sketch"][y], np.uint32), c.sketch) >= c.least_estimate(g["n"][x], g["n"][y]):
+                        out.append((min(g["node"][x], g["node"][y]), max(g["node"][x], g["node"][y])))
+            return out
+        codes = {p: k for k, p in enumerate(set(part.tolist()))}
+        code = lambda rows: np.array([codes[p] for p in g["part"][rows].tolist()])
+        na, nb = g["n"][left][:, None].astype(float), g["n"][right][None].astype(float)
+        open_ = (code(left)[:, None] != code(right)[None]) & (np.minimum(na, nb) >= c.similarity * np.maximum(na, nb))
+        if cell >= 0:  # a pair of one band meets in two cells: one of them counts
+            open_ &= np.maximum(g["band"][left][:, None], g["band"][right][None]) == cell
+        if i == j:
+            open_ = np.triu(open_, 1)
+        if not open_.any():
+            return []
+        # A pair counts in the first of its common lists alone.
+        lower = lambda rows: [k[: np.searchsorted(k, v)] for k in g["ks"][rows]]
+        open_ &= _shared_counts(lower(left), lower(right)) == 0
+        use_a, use_b = np.flatnonzero(open_.any(1)), np.flatnonzero(open_.any(0))
+        if not len(use_a):
+            return []
+        open_ = open_[np.ix_(use_a, use_b)]
+        left, right = left[use_a], right[use_b]
+        a, b = ([np.frombuffer(x, np.uint32) for x in g["sketch"][rows]] for rows in (left, right))
+        # Common values of two sketches are at least those among the smallest of their union.
+        smaller = np.minimum(np.array([len(x) for x in a])[:, None], np.array([len(x) for x in b])[None])
+        least = c.least_estimate(g["n"][left][:, None].astype(float), g["n"][right][None].astype(float))
+        # A union of fewer values than a sketch holds is counted whole, and its share is of the union.
+        total = np.minimum(c.sketch, np.maximum(np.array([len(x) for x in a])[:, None], np.array([len(x) for x in b])[None]))
+        open_ &= _shared_counts(a, b) >= least * np.minimum(total, smaller) * 0.999
+        one, two = g["node"][left], g["node"][right]
+        return [(min(one[x], two[y]), max(one[x], two[y])) for x, y in zip(*np.nonzero(open_), strict=True) if union_estimate(a[x], b[y], c.sketch) >= least[x, y]]
+
+    def bundle(rows: pd.DataFrame) -> pd.DataFrame:
+        g = {k: rows[k].to_numpy() for k in rows.columns}
+        order = np.lexsort([g[k] for k in ("j", "i", "cell", "v")])
+        ids = np.stack([g[k][order] for k in ("v", "cell", "i", "j")])
+        cuts = np.flatnonzero((ids[:, 1:] != ids[:, :-1]).any(0)) + 1
+        return pd.DataFrame([p for at in np.split(order, cuts) for p in crossed(g, at)], columns=["a", "b"])
+
+    # Many short lists share a task's call; all rows of a cell are in one bundle.
+    bundles = max(64, -(-dealt.count() // 10_000))
+    cells = cells.withColumn("bundle", F.pmod(F.xxhash64("v", "cell", "i", "j"), F.lit(bundles)))
+    rest = durable(cells.groupBy("bundle").applyInPandas(bundle, "a binary, b binary").distinct())
     return first.unionByName(_confirmed(rest, texts, c))
 
 
@@ -294,7 +356,8 @@ def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def oracle() -> str:
     return r"""
     WITH RECURSIVE words AS MATERIALIZED (SELECT doc_id, list_filter(regexp_split_to_array(
-          translate(coalesce("text", ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-]+'), lambda w: w <> '') w FROM documents),
+          translate(coalesce("text", ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-
+]+'), lambda w: w <> '') w FROM documents),
     sets AS MATERIALIZED (SELECT doc_id, list_distinct(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 4 THEN [array_to_string(w, ' ')]
           ELSE [array_to_string(w[i:i+3], ' ') for i in range(1, len(w) - 2)] END) s FROM words),
     items AS MATERIALIZED (SELECT doc_id, len(s) n, unnest(s) x FROM sets),
