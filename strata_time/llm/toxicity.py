@@ -175,8 +175,10 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, limit: float = 0.7) -> DataFr
     model = fit(training_rows(docs, labels))
 
     def accepts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield b.filter(pa.array(model.score([t or "" for t in b.column("text").to_pylist()]) < limit))
+        for whole in batches:
+            for at in range(0, whole.num_rows, 256):  # few texts at once leave Arrow's memory
+                b = whole.slice(at, 256)
+                yield b.filter(pa.array(model.score([t or "" for t in b.column("text").to_pylist()]) < limit))
 
     return docs.mapInArrow(accepts, docs.schema)
 
