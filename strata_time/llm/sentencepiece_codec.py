@@ -35,7 +35,7 @@ MARK = "▁"
 _WORD = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")
 _BASE = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
-_STORE = 600_000  # words
+_STORE = 250_000  # words, for the length of a task
 _LONG = 48
 _GROUP_CHARS = 2_000_000
 
@@ -114,9 +114,9 @@ class Codec:
         self.seen[self.keys >> np.uint64(42)] = True
         self.power = np.array([pow(_BASE, k, 1 << 64) for k in range(self.longest + 1)], np.uint64)
         self.at: dict[str, int] = {}
-        self._forget()
+        self.forget()
 
-    def _forget(self) -> None:
+    def forget(self) -> None:
         self.at.clear()
         self.start, self.flat = array("q", [0]), array("i")
 
@@ -232,7 +232,7 @@ class Codec:
         cut = [self.words(t) for t in texts]
         get = self.at.__getitem__
         if len(self.at) > _STORE:
-            self._forget()
+            self.forget()
         new = set().union(*cut) - self.at.keys()
         if new:
             self._learn(list(new))
@@ -289,6 +289,7 @@ def encode_frame(docs: DataFrame, raw: bytes, with_text: bool = False) -> DataFr
                     columns["decoded"] = pa.array([None if t is None else d for t, d in zip(part, decoded, strict=True)], pa.string())
                 yield pa.RecordBatch.from_pydict(columns)
                 at = end
+        codec.forget()  # later stages share this process
 
     schema = "doc_id long, token_ids array<int>, n_tokens long, exact boolean" + ", decoded string" * with_text
     return docs.select("doc_id", "text").mapInArrow(run, schema)
