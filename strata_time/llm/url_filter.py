@@ -4,14 +4,18 @@ The outcome of labelled pages is shrunk level by level: a suffix towards the who
 registered domain towards its suffix, a host towards its registered domain. Each level has a
 beta-binomial prior whose strength comes from the spread of the rates at that level (method of
 moments). A host is blocked when even the lower bound of its posterior rate of bad pages
-exceeds a limit, so that few labels never block anything.
+exceeds a limit, so that few labels never block anything. A host without labels has the prior
+that its registered domain gives its hosts; without labels there, that of its suffix, and at last
+that of the web.
 
-Everything is built from DataFrame expressions. The page side is never grouped: counts are
-pre-aggregated by host, hosts are judged once, and the verdicts are joined back, which adaptive
-execution splits where a host holds a large part of the pages.
+Everything is built from DataFrame expressions. The pages are only grouped to the names of their
+hosts, which partial aggregation does: counts are pre-aggregated by host, hosts are judged once,
+and the verdicts are joined back, which adaptive execution splits where a host holds a large part
+of the pages.
 
 Defined results: a null url, or one without ``://``, has an empty host and path and gets no rule
-and the verdict ``allow`` unless the empty host itself has a bad reputation. Repeated rows stay.
+and the verdict ``allow`` unless the empty host has a bad reputation. Without any label the verdict of
+the method is ``allow``. Repeated rows stay.
 """
 
 from __future__ import annotations
@@ -70,12 +74,12 @@ def fitting_rule(host: Column, path: Column, rules=RULES) -> tuple[Column, Colum
     return name, action
 
 
-def _shrunk(children: DataFrame, key: str, parent: DataFrame, parent_key: str, r: Reputation) -> DataFrame:
-    """Posterior (rate, weight) of each child: key, parent_key, n, bad -> with rate, pages."""
+def _prior(children: DataFrame, parent: DataFrame, parent_key: str, r: Reputation) -> DataFrame:
+    """Prior of the children (parent_key, n, bad) of each parent: parent_key, m its mean, s its strength."""
     spread = children.join(parent.select(parent_key, F.col("rate").alias("prior")), parent_key)
     # Method of moments over the children of one parent: the spread of their rates beyond what
     # binomial noise explains gives the strength of the prior.
-    strength = (
+    return (
         spread.groupBy(parent_key)
         .agg(
             F.sum("n").alias("all_n"),
@@ -97,32 +101,39 @@ def _shrunk(children: DataFrame, key: str, parent: DataFrame, parent_key: str, r
             .alias("s"),
         )
     )
-    return children.join(strength, parent_key).select(
+
+
+def _shrunk(children: DataFrame, prior: DataFrame, parent_key: str) -> DataFrame:
+    """Posterior of each child (parent_key, n, bad): with rate, weight."""
+    return children.join(prior, parent_key).select(
         *children.columns, ((F.col("bad") + F.col("m") * F.col("s")) / (F.col("n") + F.col("s"))).alias("rate"), (F.col("n") + F.col("s")).alias("weight")
     )
 
 
 def host_reputation(pages: DataFrame, outcomes: DataFrame, r: Reputation = Reputation(), double_suffixes: tuple[str, ...] = ()) -> DataFrame:
-    """pages (page_id, host), outcomes (page_id, bad 0/1) -> host, rate, bound of labelled hosts."""
-    counts = (
-        pages.join(outcomes, "page_id")
-        .groupBy("host")
-        .agg(F.count("*").alias("n"), F.sum("bad").cast("long").alias("bad"))
-        .withColumn("domain", registered_domain(F.col("host"), double_suffixes))
-        .withColumn("suffix", F.substring_index("domain", ".", -1))
-    )
+    """pages (page_id, host), outcomes (page_id, bad 0/1) -> host, basis, rate, bound of every host.
+
+    ``basis`` is the lowest level with labels: host, domain, suffix or web; null without any label.
+    """
+    levels = lambda hosts: hosts.withColumn("domain", registered_domain(F.col("host"), double_suffixes)).withColumn("suffix", F.substring_index("domain", ".", -1))
+    counts = levels(pages.join(outcomes, "page_id").groupBy("host").agg(F.count("*").alias("n"), F.sum("bad").cast("long").alias("bad")))
     domains = counts.groupBy("suffix", "domain").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad"))
     suffixes = domains.groupBy("suffix").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad")).withColumn("web", F.lit("*"))
     web = suffixes.groupBy("web").agg(((F.sum("bad") + F.lit(0.5)) / (F.sum("n") + F.lit(1.0))).alias("rate"))
-    by_suffix = _shrunk(suffixes, "suffix", web, "web", r)
-    by_domain = _shrunk(domains, "domain", by_suffix, "suffix", r)
-    by_host = _shrunk(counts.drop("suffix"), "host", by_domain, "domain", r)
+    of_suffixes = _prior(suffixes, web, "web", r)
+    of_domains = _prior(domains, _shrunk(suffixes, of_suffixes, "web"), "suffix", r)
+    of_hosts = _prior(counts, _shrunk(domains, of_domains, "suffix"), "domain", r)
+    found = levels(pages.select("host").distinct()).withColumn("web", F.lit("*"))
+    found = found.join(_shrunk(counts, of_hosts, "domain").select("host", F.struct(F.lit("host").alias("basis"), "rate", "weight").alias("of_host")), "host", "left")
+    for key, prior in (("domain", of_hosts), ("suffix", of_domains), ("web", of_suffixes)):
+        found = found.join(prior.select(key, F.struct(F.lit(key).alias("basis"), F.col("m").alias("rate"), F.col("s").alias("weight")).alias(f"of_{key}")), key, "left")
+    found = found.select("host", F.coalesce("of_host", "of_domain", "of_suffix", "of_web").alias("x")).select("host", "x.*")
     deviation = F.sqrt(F.col("rate") * (1 - F.col("rate")) / (F.col("weight") + 1))
-    return by_host.select("host", "rate", (F.col("rate") - r.z * deviation).alias("bound"))
+    return found.select("host", "basis", "rate", (F.col("rate") - r.z * deviation).alias("bound"))
 
 
 def judge(pages: DataFrame, outcomes: DataFrame, rules=RULES, r: Reputation = Reputation(), double_suffixes: tuple[str, ...] = ()) -> DataFrame:
-    """pages (page_id, url), outcomes (page_id, bad) -> page_id, host, path, rule, verdict, bad_rate, bad_bound."""
+    """pages (page_id, url), outcomes (page_id, bad) -> page_id, host, path, rule, verdict, basis, bad_rate, bad_bound."""
     host, path = host_and_path(F.col("url"))
     split = pages.select("page_id", host.alias("host"), path.alias("path"))
     known = host_reputation(split, outcomes.select("page_id", F.col("bad").cast("int").alias("bad")).where("page_id is not null and bad is not null"), r, double_suffixes)
@@ -130,15 +141,21 @@ def judge(pages: DataFrame, outcomes: DataFrame, rules=RULES, r: Reputation = Re
     by_method = F.when(F.col("bound") > r.limit, "block").otherwise("allow")
     return split.join(known, "host", "left").select(
         "page_id", "host", "path", rule.alias("rule"), F.coalesce(action, by_method).alias("verdict"),
-        F.round("rate", 6).alias("bad_rate"), F.round("bound", 6).alias("bad_bound"),
+        "basis", F.round("rate", 6).alias("bad_rate"), F.round("bound", 6).alias("bad_bound"),
     )
 
 
 def op7_url_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every page; a page's outcome is bad where the label of its id is toxic or of low quality."""
+    """Every page; a page's outcome is bad where the label of its id is toxic or of low quality.
+
+    ``bad_rate`` and ``bad_bound`` are those of hosts with labels, as in the SQL; others have null,
+    though the verdict heeds what their domain, suffix or the web tells.
+    """
     bad = F.when((F.col("toxic") == 1) | (F.col("quality") == 0), 1).otherwise(0)
     outcomes = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("page_id"), bad.alias("bad"))
-    return judge(table(spark, sf_dir, "pages").select("page_id", "url"), outcomes)
+    own = lambda name: F.when(F.col("basis") == "host", F.col(name)).alias(name)
+    judged = judge(table(spark, sf_dir, "pages").select("page_id", "url"), outcomes)
+    return judged.select("page_id", "host", "path", "rule", "verdict", own("bad_rate"), own("bad_bound"))
 
 
 def oracle() -> str:

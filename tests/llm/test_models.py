@@ -145,6 +145,19 @@ def test_reputation_shrinks_few_labels(spark):
     assert verdict["bad.site.org"] == "block" and all(v == "allow" for h, v in verdict.items() if h.endswith("good.org"))
 
 
+def test_hosts_without_labels_follow_domain_suffix_and_web(spark):
+    hosts = {f"h{i}.bad.zz": 1 for i in range(10)} | {f"h{i}.good.org": 0 for i in range(30)}
+    pages = [(100 * j + k, f"http://{h}/x") for j, h in enumerate(hosts) for k in range(20)]
+    outcomes = [(i, bad) for (i, _), bad in zip(pages, [b for b in hosts.values() for _ in range(20)])]
+    new = {"new.bad.zz": ("domain", "block"), "new.other.zz": ("suffix", "block"), "new.good.org": ("domain", "allow"), "new.other.org": ("suffix", "allow"), "new.other.xx": ("web", "allow")}
+    pages += [(-1 - i, f"http://{h}/x") for i, h in enumerate(new)]
+    judge = lambda known: {r.host: r for r in url_filter.judge(spark.createDataFrame(pages, "page_id long, url string"), spark.createDataFrame(known, "page_id long, bad int"), rules=()).collect()}
+    got = judge(outcomes)
+    assert {h: (got[h].basis, got[h].verdict) for h in new} == new
+    assert all((got[h].basis, got[h].verdict) == ("host", "block" if bad else "allow") for h, bad in hosts.items())
+    assert judge([(i, 1) for i, _ in outcomes])["new.other.xx"].verdict == "block"
+
+
 @pytest.mark.parametrize("name", ["op4_secret_ownership", "op7_url_reputation", "op10_near_dedup"])
 def test_queries_match_sql(spark, sf, duck, name):
     got = registry.queries()[name](spark, sf)
