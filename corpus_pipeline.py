@@ -30,7 +30,7 @@ def benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Owner-specific live-looking credentials are blotted out; no document goes."""
+    """Owner-specific credentials, and tokens that look like some, are blotted out; no document goes."""
     return secret_scan.redact(docs)
 
 

@@ -3,8 +3,8 @@
 Base patterns give spans of three kinds. Besides, every long mixed token is a candidate. The
 hash of each candidate value is aggregated over the corpus by distinct repositories (documents)
 and distinct owners (sources): a value that many owners hold is a copied example, one that a
-single owner or two hold and that looks live is a credential. Such a token adds a span of kind
-``owned`` where no base span covers it.
+single owner or two hold is a credential if a base pattern found it or if it looks live. A token
+that looks live adds a span of kind ``owned`` where no base span covers it.
 
 Only DataFrame functions are used. Positions come from cutting the text at the matches: the
 lengths of pieces and matches add up to offsets in code points. Counting owners is two partial
@@ -34,7 +34,7 @@ KINDS = ("assign", "access", "hex", "owned")
 
 @dataclass(frozen=True)
 class Ownership:
-    """A value is an example from ``example_owners`` owners on; a live one has at least
+    """A value is an example from ``example_owners`` owners on; a token that looks live has at least
     ``least_digits`` digits, ``least_letters`` letters and ``least_distinct`` distinct characters."""
 
     example_owners: int = 3
@@ -76,8 +76,8 @@ def _listed(spans: Column) -> Column:
 def scan(docs: DataFrame, o: Ownership = Ownership()) -> DataFrame:
     """docs (doc_id, text, source) -> one row each: doc_id, mark, row_id, base, live, owned, counts.
 
-    ``base``, ``live`` and ``owned`` are arrays of spans: those of the base patterns, those (of
-    any kind) whose value is owner-specific and looks live, and the added ones among the latter.
+    ``base``, ``live`` and ``owned`` are arrays of spans: those of the base patterns, those whose
+    value is owner-specific (tokens must also look live), and the added ones among the latter.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     spans = docs.select("doc_id", F.xxhash64("text").alias("mark"), F.coalesce(F.col("source"), F.lit("")).alias("owner"), F.monotonically_increasing_id().alias("row_id"), text.alias("text")).select(
@@ -86,8 +86,9 @@ def scan(docs: DataFrame, o: Ownership = Ownership()) -> DataFrame:
         _spans(F.col("text"), TOKEN, 3).alias("tokens"),
     )
     apart = F.filter("tokens", lambda t: ~F.exists("base", lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
-    with_hash = lambda xs: F.transform(xs, lambda x: F.struct(x["start"], x["rank"], x["end"], F.md5(x["value"]).alias("hash"), _live_looking(x["value"], o).alias("live")))
-    found = durable(spans.select("doc_id", "mark", "owner", "row_id", with_hash(F.col("base")).alias("base"), with_hash(apart).alias("extra")))
+    # What a base pattern found says itself that it is a credential; only bare tokens must look like one.
+    with_hash = lambda xs, live: F.transform(xs, lambda x: F.struct(x["start"], x["rank"], x["end"], F.md5(x["value"]).alias("hash"), live(x["value"]).alias("live")))
+    found = durable(spans.select("doc_id", "mark", "owner", "row_id", with_hash(F.col("base"), lambda v: v.isNotNull()).alias("base"), with_hash(apart, lambda v: _live_looking(v, o)).alias("extra")))
 
     held = found.select("row_id", "owner", F.explode(F.concat("base", "extra")).alias("x")).select("row_id", "owner", "x.*")
     by_owner = held.select("hash", "owner", "row_id").distinct().groupBy("hash", "owner").agg(F.count("*").alias("repos"))
