@@ -5,7 +5,8 @@ agree when the ignored tokens were replaced. The hashes of all masked windows of
 are sorted; every window of every document is looked up among them. Around each hit, benchmark
 item and document are compared along the diagonal of the hit, and the best stretch is kept in
 which at most about a quarter of the tokens differ. A document leaks an item when that stretch
-has enough equal tokens.
+has enough equal tokens, or when the whole diagonal has the share of the item's tokens, however
+the replaced ones lie.
 
 The benchmark is the bounded side: it is taken in blocks of at most ``block_tokens`` tokens, and
 each block is matched against all documents in one pass without a shuffle, whatever the number of
@@ -28,9 +29,11 @@ from pyspark.sql import functions as F
 
 from strata_time.llm.common import table
 
-#: Fixed masks: 1 is compared, 0 ignored. The short ones serve items below the long span.
+#: Fixed masks: 1 is compared, 0 ignored. The short ones serve items below ``SHORT_BELOW`` tokens,
+#: where replacing a fifth of the tokens can leave no long mask whole.
 LONG_MASKS = ("110110011011", "111010110101", "101101101101", "111111110000")
 SHORT_MASKS = ("111011", "110111", "101111")
+SHORT_BELOW = 40
 _TOKEN = re.compile(r"\w+")
 _COEFFICIENTS = np.array([pow(0x9E3779B97F4A7C15, k + 3, 1 << 64) for k in range(16)], np.uint64)
 
@@ -70,7 +73,7 @@ class BenchmarkIndex:
         self.ids = [np.array([self.vocabulary[w] for w in words], np.int64) for _, words in self.items]
         self.tables = []
         self.seen = np.zeros(1 << 20, bool)
-        for masks, fits in ((LONG_MASKS, lambda n: n >= len(LONG_MASKS[0])), (SHORT_MASKS, lambda n: n < len(LONG_MASKS[0]))):
+        for masks, fits in ((LONG_MASKS, lambda n: n >= len(LONG_MASKS[0])), (SHORT_MASKS, lambda n: n < SHORT_BELOW)):
             for mask in masks:
                 found = [(h, np.full(len(at), i), at) for i, x in enumerate(self.ids) if fits(len(x)) for at, h in [_seeds(x, mask)]]
                 if sum(len(h) for h, _, _ in found):
@@ -116,7 +119,11 @@ class BenchmarkIndex:
             end = int((run - low).argmax())
             start = int(np.flatnonzero(run[: end + 1] == low[end])[0])
             same = int(equal[start:end].sum())
-            if same >= min(least, max(share * len(x), 5)) and same > best[d].get(i, (0, 0))[1]:
+            if same < min(least, max(share * len(x), 5)) and equal.sum() >= max(share * len(x) - 1e-9, 5):
+                # Replaced tokens cut the stretch short, but the item is there as a whole.
+                on = np.flatnonzero(equal)
+                start, end, same = int(on[0]), int(on[-1]) + 1, len(on)
+            if same >= min(least, max(share * len(x) - 1e-9, 5)) and same > best[d].get(i, (0, 0))[1]:
                 best[d][i] = (self.items[i][0], same, end - start, a + shift + start)
         return [sorted(x.values()) for x in best]
 

@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import itertools
 import random
 import re
 
@@ -245,6 +246,18 @@ def test_substituted_passages_are_found_and_clean_texts_left(spark):
     assert all(r.first_token == 40 for r in found if r.doc_id < 20)
 
 
+def test_short_items_are_found_wherever_a_fifth_is_replaced():
+    for n, missing in ((12, 2), (15, 2), (15, 3), (20, 4)):
+        item = [f"w{k}" for k in range(n)]
+        texts = []
+        for at in itertools.combinations(range(n), missing):
+            texts.append(" ".join(["before"] * 3 + [f"x{k}" if k in at else w for k, w in enumerate(item)] + ["after"] * 3))
+        index = decontamination.BenchmarkIndex([(7, item)])
+        found = index.leaks(texts, 12, 0.8)
+        assert all(len(x) == 1 and x[0][0] == 7 for x in found), (n, missing, sum(not x for x in found))
+        assert all(not x for x in index.leaks([" ".join(f"x{k}" if k % 3 == 2 else w for k, w in enumerate(item))], 12, 0.8))
+
+
 def test_seed_hits_match_brute_force_windows():
     rng = np.random.default_rng(1)
     for mask in decontamination.LONG_MASKS + decontamination.SHORT_MASKS:
