@@ -32,7 +32,7 @@ from strata_time.llm.learning import BoostedTrees, isotonic
 SEED = frozenset("idiot idiots moron morons stupid dumb loser losers scum trash worthless pathetic disgusting clown clowns jerk creep filth vermin fool imbecile dummkopf abschaum trottel crétin imbécile ordure connard débile idiota estúpido imbécil basura asqueroso".split())
 SECOND_PERSON = frozenset("you your yours yourself ur u du dich dir dein deine ihr euch tu te toi ton ta tes vous votre vos tú ti tuyo usted ustedes vosotros voi".split())
 _LEET = tuple(str.maketrans("013457@$!|", f"o{one}eastasi{one}") for one in "il")  # 1 and | stand for either
-_INNER = re.compile(r"\S*[^\W\d_][0-9@$!|*._-]+[^\W\d_]\S*")
+_INNER = re.compile(r"[^\W\d_][0-9@$!|*._-]+[^\W\d_]")
 _SPACED = re.compile(r"(?<!\w)(?:\w[ .*_-]){3,}\w(?!\w)")
 _WORDS = re.compile(r"\w+")
 _REPEATED = re.compile(r"([^\W\d_])\1{3,}")
@@ -49,6 +49,24 @@ def _byte_classes() -> np.ndarray:
 
 _CLASSES = _byte_classes()
 _KIND = np.where(_CLASSES[:, :2].any(1) | (np.arange(256) >= 128), 1, np.where(_CLASSES[:, 5] > 0, 2, 0)).astype(np.uint8)
+_WORDLIKE = np.array([i >= 128 or chr(i).isalnum() or chr(i) == "_" for i in range(256)])
+_SEPARATES = np.array([chr(i) in " .*_-" for i in range(256)])
+
+
+def _marks_inside(kind: np.ndarray) -> bool:
+    """Whether any run of other bytes than letters and spaces lies between two letters."""
+    at = np.flatnonzero(kind)
+    return bool(((np.diff(at) > 1) & (kind[at[:-1]] == 1) & (kind[at[1:]] == 1)).any())
+
+
+def _spaced_out(raw: np.ndarray) -> bool:
+    """Whether any four characters of words alternate with separators."""
+    first = raw[(raw & 0xC0) != 0x80]  # one byte of each character
+    if len(first) < 7:
+        return False
+    word, gap = _WORDLIKE[first], _SEPARATES[first]
+    pair = word[:-1] & gap[1:]
+    return bool((pair[:-5] & pair[2:-3] & pair[4:-1] & word[6:]).any())
 
 
 def features(text: str, learned: dict[str, float]) -> list[float]:
@@ -74,13 +92,13 @@ def features(text: str, learned: dict[str, float]) -> list[float]:
             gap = np.minimum(np.abs(second[np.minimum(right, len(second) - 1)] - at), np.abs(at - second[np.maximum(right - 1, 0)]))
             near = int((gap <= 5).sum())
     hidden = 0
-    if inside:
-        for w in _INNER.findall(low):
+    if _marks_inside(kind):
+        for w in filter(_INNER.search, low.split()):
             for plain in {re.sub(r"[\W\d_]+", "", x) for x in (w, *map(w.translate, _LEET))}:
                 hidden += (plain in SEED or plain in learned) and plain not in words
-    if single > 3:
+    if _spaced_out(raw):
         hidden += sum((p := re.sub(r"[\W_]+", "", w)) in SEED or p in learned for w in _SPACED.findall(low))
-    repeated = sum(1 for _ in _REPEATED.finditer(low)) if len(low) < 2_000_000 else 0
+    repeated = sum(1 for _ in _REPEATED.finditer(low))
     n, m = max(len(words), 1), max(len(raw), 1)
     return [
         np.log1p(len(words)), seed, 100 * seed / n, len(known), 100 * len(known) / n, sum(weights), max(weights, default=0.0), len({words[i] for i in known}),

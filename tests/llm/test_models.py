@@ -51,6 +51,14 @@ def test_toxic_features_see_through_obfuscation():
     assert plain[1] == 1 and plain[8] == 1 and hidden[9] >= 1 and spaced[9] >= 1
 
 
+def test_toxic_features_see_marks_in_runs_spaced_ends_and_long_texts():
+    for text in ("i--d--i--o--t", "id__iot", "you id**iot", "i d i o t", "d é b i l e", "i.d.i.o.t"):
+        assert toxicity.features(text, {})[9] >= 1, text
+    assert toxicity.features("a well-known state of the art 3 4 5 6", {})[9] == 0
+    long = toxicity.features("word " * 450_000 + "nooooo", {})
+    assert long[16] > 0
+
+
 def test_toxicity_odd_rows(spark, odd, none):
     labels = spark.createDataFrame([(i, i % 2) for i in range(1, 9)], "doc_id long, toxic int")
     model = toxicity.fit(toxicity.training_rows(odd, labels))
