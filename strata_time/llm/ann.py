@@ -104,7 +104,7 @@ def search(rows: DataFrame, is_query: Column, s: Search = Search()) -> DataFrame
     keyed = valid.select("vec_id", is_query.alias("asks"), "embedding", F.md5(F.array_join(F.col("embedding").cast("array<string>"), ",")).alias("vkey"))
     copies = Window.partitionBy("vkey").orderBy("vec_id")
     listed = durable(keyed.select("vkey", "vec_id", "embedding").withColumn("nth", F.row_number().over(copies)).where(F.col("nth") <= s.k + 1))
-    entries = listed.where("nth = 1").select("vkey", "embedding")
+    entries = listed.where("nth = 1").select("vkey", F.col("vec_id").alias("first"), "embedding")
     asking = keyed.where("asks").select(F.col("vec_id").alias("query_id"), "vkey")
 
     n = entries.count()
@@ -117,9 +117,9 @@ def search(rows: DataFrame, is_query: Column, s: Search = Search()) -> DataFrame
         for b in batches:
             if len(b):
                 near, codes = index.assign(_vectors(b["embedding"]))
-                yield pd.DataFrame({"vkey": b["vkey"].values, "embedding": b["embedding"].values, "list": near, "code": [c.tobytes() for c in codes]})
+                yield pd.DataFrame({"vkey": b["vkey"].values, "first": b["first"].values, "embedding": b["embedding"].values, "list": near, "code": [c.tobytes() for c in codes]})
 
-    held = durable(entries.mapInPandas(assigned, "vkey string, embedding array<float>, list int, code binary"))
+    held = durable(entries.mapInPandas(assigned, "vkey string, first long, embedding array<float>, list int, code binary"))
     sizes = np.zeros(lists, np.int64)
     for r in held.groupBy("list").count().collect():
         sizes[r["list"]] = r["count"]
@@ -145,17 +145,17 @@ def search(rows: DataFrame, is_query: Column, s: Search = Search()) -> DataFrame
     parts = [max(1, -(-per_shard.get(i, 0) // s.queries)) for i in range(shards)]
     of = lambda xs, shard: F.element_at(F.array(*[F.lit(x) for x in xs]), shard + 1)
     shard = F.pmod(F.col("list"), F.lit(shards))
-    left = held.withColumn("shard", shard).select("vkey", "embedding", "list", "code", "shard", F.pmod(F.xxhash64("vkey"), of(blocks, F.col("shard"))).cast("int").alias("cb"), F.explode(F.sequence(F.lit(0), of(parts, F.col("shard")) - 1)).alias("qb"))
+    left = held.withColumn("shard", shard).select("vkey", "first", "embedding", "list", "code", "shard", F.pmod(F.xxhash64("vkey"), of(blocks, F.col("shard"))).cast("int").alias("cb"), F.explode(F.sequence(F.lit(0), of(parts, F.col("shard")) - 1)).alias("qb"))
     right = visiting.select("qkey", "embedding", "lists", "shard", F.explode(F.sequence(F.lit(0), of(blocks, F.col("shard")) - 1)).alias("cb"), F.pmod(F.xxhash64("qkey"), of(parts, F.col("shard"))).cast("int").alias("qb"))
 
     def nearest(c: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
         if not len(c) or not len(q):
-            return pd.DataFrame({"qkey": [], "vkey": [], "score": []})
+            return pd.DataFrame({"qkey": [], "vkey": [], "first": [], "score": []})
         x, y = _vectors(c["embedding"]), _vectors(q["embedding"])
         codes = np.frombuffer(b"".join(c["code"]), np.uint8).reshape(len(c), -1)
         in_list = {i: np.flatnonzero(c["list"].values == i) for i in np.unique(c["list"].values)}
         base, lookup = index.padded(y) @ index.centroids.T, index.tables(y)
-        keys, out = c["vkey"].values, []
+        keys, firsts, out = c["vkey"].values, c["first"].values, []
         for row, (qkey, wanted) in enumerate(zip(q["qkey"], q["lists"], strict=True)):
             rows = [in_list[i] for i in wanted if i in in_list]
             if not rows:
@@ -167,15 +167,15 @@ def search(rows: DataFrame, is_query: Column, s: Search = Search()) -> DataFrame
             if len(which) > s.rerank:
                 which = which[np.argpartition(-estimate, s.rerank)[: s.rerank]]
             exact = x[which] @ y[row]
-            best = np.lexsort((keys[which], -exact))[: s.k + 1]
-            out += zip([qkey] * len(best), keys[which[best]], exact[best], strict=True)
-        return pd.DataFrame(out, columns=["qkey", "vkey", "score"])
+            best = np.lexsort((firsts[which], -exact))[: s.k + 1]
+            out += zip([qkey] * len(best), keys[which[best]], firsts[which[best]], exact[best], strict=True)
+        return pd.DataFrame(out, columns=["qkey", "vkey", "first", "score"])
 
     cell = ["shard", "cb", "qb"]
-    found = left.groupBy(*cell).cogroup(right.groupBy(*cell)).applyInPandas(nearest, "qkey string, vkey string, score double")
-    by_score = Window.partitionBy("qkey").orderBy(F.desc("score"), "vkey")
+    found = left.groupBy(*cell).cogroup(right.groupBy(*cell)).applyInPandas(nearest, "qkey string, vkey string, first long, score double")
+    by_score = Window.partitionBy("qkey").orderBy(F.desc("score"), "first", "vkey")
     top = found.withColumn("nth", F.row_number().over(by_score)).where(F.col("nth") <= s.k + 1).drop("nth")
-    # Ties between different vectors at the cut are settled by id among what was found.
+    # Ties are settled by id among what was reranked: both cuts above go by an entry's smallest id.
     named = top.join(listed.select("vkey", "vec_id"), "vkey")
     by_id = Window.partitionBy("qkey").orderBy(F.desc("score"), "vec_id")
     answers = named.withColumn("nth", F.row_number().over(by_id)).where(F.col("nth") <= s.k + 1)

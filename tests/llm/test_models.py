@@ -115,6 +115,12 @@ def test_search_recall_ties_and_copies(spark):
     assert np.mean(hits) >= 0.9
 
 
+def test_search_ties_of_many_different_vectors_go_to_smaller_ids(spark):
+    rows = [(i, [1.0] + [float(i >> b & 1) for b in range(7)]) for i in range(128)]
+    got = ann.search(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.col("vec_id") == 0, ann.Search(probed=1.0)).collect()
+    assert [r.vec_id for r in sorted(got, key=lambda r: r["rank"])] == list(range(1, 21))
+
+
 def test_search_few_rows(spark):
     few = spark.createDataFrame([(0, [1.0, 0.0]), (1, [0.5, 0.5]), (20, [0.0, 1.0])], "vec_id long, embedding array<float>")
     got = ann.search(few, F.col("vec_id") % 20 == 0).collect()
