@@ -3,10 +3,17 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: What holds while an intermediate table is written: its shuffle files go with the job that needed
+#: them, and batches for Python workers stay small in bytes, however long the texts are.
+WRITING = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxBytesPerBatch": str(16 << 20)}
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -25,26 +32,67 @@ def ascii_lower(text: Column) -> Column:
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share: the session's ``spark.checkpoint.dir``.
 
-    Only a local session that has none gets one of its own.
+    A session in one process may go without and gets a folder of its own; on a cluster that is an error.
     """
     context = spark.sparkContext
     named = spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
     if not named:
+        if not (context.master == "local" or context.master.startswith("local[")):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         named = tempfile.mkdtemp(prefix="checkpoints-")
     if not context.getCheckpointDir():
         context.setCheckpointDir(named)
     return named
 
 
+@contextmanager
+def writing(spark: SparkSession) -> Iterator[None]:
+    """The session with the settings of ``WRITING``; as it was afterwards."""
+    before = {k: spark.conf.get(k, None) for k in WRITING}
+    try:
+        for k, v in WRITING.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 def durable(df: DataFrame) -> DataFrame:
     """Write ``df`` to the shared folder and read it back.
 
-    The lineage ends there, so a lost executor costs no recomputation of what came before.
+    The lineage ends there, so a lost executor costs no recomputation of what came before. Pass the
+    result to ``release`` when nothing that is still to run reads it.
     """
-    shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/step-{uuid.uuid4().hex}"
+    with writing(spark):
+        df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._step = path
+    return out
+
+
+def release(*frames: DataFrame) -> None:
+    """Delete what ``durable`` wrote for these frames; others are left alone."""
+    for df in frames:
+        path = getattr(df, "_step", None)
+        if path:
+            context = df.sparkSession.sparkContext
+            where = context._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(context._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def unit_hash(column: Column, seed: int) -> Column:
     """A repeatable number in [0, 1) for each value of ``column``."""
     return F.pmod(F.xxhash64(F.lit(seed), column), F.lit(1_000_000)) / F.lit(1_000_000.0)
+
+
+def unused(columns: list[str], *names: str) -> list[str]:
+    """The given names, lengthened until no column has them in any case."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        out.append(name)
+    return out

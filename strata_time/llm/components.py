@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from strata_time.llm.common import durable
+from strata_time.llm.common import durable, release
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -14,7 +14,7 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     Alternating large and small stars: each round links every node's neighbours to the smallest
     one of them, which needs a minimum (combined before its shuffle) and a join back. Depth falls
     geometrically. Rounds end when the edges no longer change; only a count and a checksum reach
-    the driver.
+    the driver. ``release`` the result when it is no longer read.
     """
     now = durable(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct())
     before = None
@@ -26,9 +26,12 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         # Small star: neighbours below u, and u, go to the smallest of them.
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        now = durable(small.unionByName(low.select("u", F.col("m").alias("v"))).distinct())
+        former, now = now, durable(small.unionByName(low.select("u", F.col("m").alias("v"))).distinct())
+        release(former)
         mark = now.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()
         if mark == before:
-            return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
+            out = now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
+            out._step = now._step
+            return out
         before = mark
     raise RuntimeError("components did not settle")

@@ -5,18 +5,21 @@ its sketch. Equal sets are one node from the start. Inverted lists of retained v
 together, the sketch of the union estimates their similarity, and pairs that may reach the limit
 are confirmed on their full sets.
 
-Two documents over the limit share their smallest common values almost surely: of the lowest
-``keys`` values of a union, each is common with probability 0.8 or more, so a pair is missed with
-probability 0.2**keys. A value in more than ``hot`` lists (a passage that many documents share)
-is passed over in favour of the next retained one, unless so much of a sketch is hot that a pair
-could owe its similarity to hot values; such nodes also keep hot keys.
+Two documents over the limit share their smallest common values almost surely. A value in more
+than ``hot`` lists (a passage that many documents share) is passed over in favour of the next
+retained one. Where a share h of a node's values is hot, a pair at the limit may differ in as much
+as 0.2 / (1 - h) of its cool ones, so a node takes as many cool keys as bring the chance that none
+of them is common below ``miss``; a node with fewer cool values than that also keeps hot keys. No
+pair of a list is passed over: what is not certain is the meeting in a list alone, with ``miss``
+as its bound for each pair that just reaches the limit, and far less above it.
 
 Lists are never expanded into all their pairs. First every member is compared with three leaders
 of each of its lists and confirmed against its best one: large groups of copies become one
 component at the cost of one comparison each. Then lists that still hold several components are
 cut into blocks by hash, pairs of blocks are compared by matrix products of sketches, and only
-pairs of different components over the estimate go on. No link between different components is
-skipped, whatever the size of a list.
+pairs of different components over the estimate go on. Long lists are dealt to ``split`` members a
+task in every join and count, as each member knows the size of its lists; tables of finished steps
+are deleted.
 
 Defined results: a text without words, or a null one, has an empty set, is linked with nothing
 and is its own component. A text with fewer words than a shingle is one shingle. Rows with one
@@ -35,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from strata_time.llm.common import durable, table
+from strata_time.llm.common import durable, release, table, unused
 from strata_time.llm.components import connected_components
 
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -51,17 +54,21 @@ _powers: list[np.ndarray] = []
 @dataclass(frozen=True)
 class NearDedup:
     """similarity: limit of the Jaccard index. sketch: retained values for estimates; listed: of
-    these, how many may serve in lists; keys: lists of a node; slack: standard deviations that an
-    estimate may fall short by."""
+    these, how many may serve in lists; miss: chance that a pair at the limit meets in no list; hot:
+    members of a list that is avoided; slack: standard deviations that an estimate may fall short
+    by; block: members compared at once; split: members of a list in one task;
+    warm: hot keys of a node with too few cool ones."""
 
     words: int = 5
     similarity: float = 0.8
     sketch: int = 160
     listed: int = 32
-    keys: int = 10
+    miss: float = 1e-6
     hot: int = 64
     slack: float = 5.0
     block: int = 1024
+    split: int = 2048
+    warm: int = 10
 
     def least_estimate(self, na: np.ndarray, nb: np.ndarray) -> np.ndarray:
         """Estimate that two sets of these sizes reach if they reach the limit. The smallest values
@@ -200,17 +207,47 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
     return with_a.join(used.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary")
 
 
-def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
-    """nodes (node, n, sketch, low), texts (node, text) -> confirmed links (a, b) that connect all that is connected."""
+def _spread(lists: DataFrame) -> DataFrame:
+    """lists (salts, ...) -> one row for each share of a list, numbered in ``salt``."""
+    return lists.withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)))
+
+
+def _mixed(listed: DataFrame, keys: list[str]) -> DataFrame:
+    """listed (v, salt, salts, part, ...) -> keys, salt, size of the lists that hold several parts."""
+    ends = lambda a, b: [F.min(a).alias("p0"), F.max(b).alias("p1"), F.max("salts").alias("salts")]
+    some = listed.groupBy(*keys, "salt").agg(F.count("*").alias("size"), *ends("part", "part"))
+    whole = some.groupBy(*keys).agg(F.sum("size").alias("size"), *ends("p0", "p1")).where("p0 <> p1")
+    return _spread(whole).select(*keys, "salt", "size")
+
+
+def _members(nodes: DataFrame, c: NearDedup) -> DataFrame:
+    """nodes (node, low) -> the lists of every node: node, v, hot, and the list's share (salt of salts)."""
     held = nodes.select("node", F.explode("low").alias("v"))
-    lists = held.groupBy("v").agg(F.count("*").alias("size"))
-    sized = held.join(lists, "v").groupBy("node").agg(F.array_sort(F.collect_list(F.struct("v", "size"))).alias("xs"))
-    cool = F.filter("xs", lambda x: x["size"] <= c.hot)
-    warm = F.filter("xs", lambda x: x["size"] > c.hot)
-    mostly_hot = F.size("warm") * 4 >= F.size("xs")
-    chosen = sized.select("node", "xs", cool.alias("cool"), warm.alias("warm")).select("node", F.concat(F.slice("cool", 1, c.keys), F.when(mostly_hot, F.slice("warm", 1, c.keys)).otherwise(F.slice("warm", 1, 0))).alias("keys"))
-    member = durable(chosen.select("node", F.explode("keys").alias("x")).where("x.size > 1").select("node", F.col("x.v").alias("v"), (F.col("x.size") > c.hot).alias("hot")))
+    lists = durable(held.groupBy("v").agg(F.count("*").alias("size")).where("size > 1"))
+    total = lists.agg(F.sum("size")).first()[0] or 0
+    # At most a thousand values can hold more than a thousandth of all members, so they are broadcast.
+    salts = F.when(F.col("size") * 1000 > total, F.ceil(F.col("size") / c.split)).otherwise(1).cast("int")
+    sized = lists.withColumn("salts", salts)
+    heavy = F.broadcast(sized.where(F.col("size") * 1000 > total).select("v", "salts"))
+    salted = held.join(heavy, "v", "left").select("node", "v", F.pmod(F.xxhash64("node"), F.coalesce("salts", F.lit(1))).cast("int").alias("salt"))
+    known = salted.join(_spread(sized).select("v", "salt", "size"), ["v", "salt"], "left").select("node", F.struct("v", F.coalesce("size", F.lit(1)).alias("size")).alias("x"))
+    by_node = known.groupBy("node").agg(F.array_sort(F.collect_list("x")).alias("xs"))
+    cool, warm = F.filter("xs", lambda x: x["size"] <= c.hot), F.filter("xs", lambda x: x["size"] > c.hot)
+    # Cool keys needed: (share of cool values that a pair at the limit may not have in common) ** keys <= miss.
+    unlike = F.least((1 - c.similarity) * F.size("xs") / F.greatest(F.size("cool"), F.lit(1)), F.lit(0.999))
+    keys = F.ceil(F.lit(float(np.log(c.miss))) / F.log(unlike)).cast("int")
+    chosen = F.concat(F.slice("cool", 1, F.col("keys")), F.when((F.size("cool") < F.col("keys")) & (F.size("warm") > 0), F.slice("warm", 1, c.warm)).otherwise(F.slice("warm", 1, 0)))
+    picked = by_node.select("node", "xs", cool.alias("cool"), warm.alias("warm")).withColumn("keys", keys).select("node", F.explode(chosen).alias("x")).where("x.size > 1")
+    salts = F.ceil(F.col("x.size") / c.split).cast("int")
+    out = picked.select("node", F.col("x.v").alias("v"), (F.col("x.size") > c.hot).alias("hot"), salts.alias("salts"), F.pmod(F.xxhash64("node"), salts).cast("int").alias("salt"))
+    out = durable(out)
+    release(lists)
+    return out
+
 
+def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
+    """nodes (node, n, sketch, low), texts (node, text) -> confirmed links (a, b) that connect all that is connected."""
+    member = _members(nodes, c)
     sketch = nodes.select("node", "n", "sketch")
     of = lambda side: sketch.select(F.col("node").alias(side), F.col("n").alias("n" + side), F.col("sketch").alias("s" + side))
     near = (F.col("na") >= c.similarity * F.col("nb")) & (F.col("nb") >= c.similarity * F.col("na"))
@@ -226,33 +263,39 @@ def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
         hash; its best one of another part is confirmed. Hot lists have leaders of their own, so
         that a member of a large group meets many."""
         rank = lambda s: F.xxhash64(F.lit(s), F.when(F.col("hot"), F.col("v")).otherwise(0), "node")
-        led = listed.groupBy("v").agg(*[F.min(F.struct(rank(s), "node", "part")).alias(f"l{s}") for s in seeds], F.count("*").alias("size")).where("size > 1")
-        star = listed.join(led, "v").select("node", "part", F.explode(F.array(*[f"l{s}" for s in seeds])).alias("x")).where("part <> x.part")
-        star = star.select(F.col("node").alias("a"), F.col("x.node").alias("b")).distinct()
+        leaders = [f"l{s}" for s in seeds]
+        some = listed.groupBy("v", "salt").agg(*[F.min(F.struct(rank(s), "node", "part")).alias(f"l{s}") for s in seeds], F.count("*").alias("here"), F.max("salts").alias("salts"))
+        led = some.groupBy("v").agg(*[F.min(x).alias(x) for x in leaders], F.sum("here").alias("here"), F.max("salts").alias("salts")).where("here > 1")
+        star = listed.select("node", "part", "v", "salt").join(_spread(led).select("v", "salt", F.array(*leaders).alias("ls")), ["v", "salt"])
+        star = star.select("node", "part", F.explode("ls").alias("x")).where("part <> x.part").select(F.col("node").alias("a"), F.col("x.node").alias("b")).distinct()
         rated = star.join(of("a"), "a").join(of("b"), "b").where(near).mapInPandas(estimated, "a binary, b binary, estimate double")
         best = durable(rated.groupBy("a").agg(F.max(F.struct("estimate", "b")).alias("x")).select("a", F.col("x.b").alias("b")))
-        return durable(_confirmed(best, texts, c))
+        out = durable(_confirmed(best, texts, c))
+        release(best)
+        return out
 
     first = stars(member.withColumn("part", F.col("node")), (1, 2, 3))
     for seeds in ((4, 5, 6), (7, 8, 9)):  # large lists again, between the parts that they still have
         joined = connected_components(first)
-        warm_part = durable(member.where("hot").join(joined, "node", "left").select("node", "v", "hot", F.coalesce("component", "node").alias("part")))
-        mixed = warm_part.groupBy("v").agg(F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("v")
-        first = durable(first.unionByName(stars(warm_part.join(mixed, "v"), seeds)))
+        warm = durable(member.where("hot").join(joined, "node", "left").select("node", "v", "salt", "salts", "hot", F.coalesce("component", "node").alias("part")))
+        more = stars(warm.join(_mixed(warm, ["v"]).select("v", "salt"), ["v", "salt"]), seeds)
+        former, first = first, durable(first.unionByName(more))
+        release(joined, warm, more, former)
 
     # What the stars left apart: lists with several components, block against block.
     joined = connected_components(first)
-    now = durable(member.join(joined, "node", "left").select("node", "v", F.coalesce("component", "node").alias("part")))
-    apart = now.groupBy("v").agg(F.count("*").alias("size"), F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("v", F.ceil(F.col("size") / c.block).cast("int").alias("blocks"))
+    now = durable(member.join(joined, "node", "left").select("node", "v", "salt", "salts", F.coalesce("component", "node").alias("part")))
+    apart = _mixed(now, ["v"])
     # A list of several blocks is first split by length: similar sets lie in one band or the next.
     band = F.floor(F.log("n") / F.log(F.lit(1 / c.similarity))).cast("int")
-    split = F.when(F.col("blocks") > 1, F.array("band", F.col("band") + 1)).otherwise(F.array(F.lit(-1)))
-    dealt = durable(now.join(apart.select("v", "blocks"), "v").join(nodes.select("node", "n"), "node").withColumn("band", band).withColumn("cell", F.explode(split)).drop("blocks"))
-    banded = dealt.groupBy("v", "cell").agg(F.count("*").alias("size"), F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("v", "cell", F.ceil(F.col("size") / c.block).cast("int").alias("blocks"))
+    bands = F.when(F.col("size") > c.block, F.array("band", F.col("band") + 1)).otherwise(F.array(F.lit(-1)))
+    dealt = durable(now.join(apart.select("v", "salt", "size"), ["v", "salt"]).join(nodes.select("node", "n"), "node").withColumn("band", band).withColumn("cell", F.explode(bands)).drop("size"))
+    release(joined, now)
+    banded = _mixed(dealt, ["v", "cell"]).select("v", "cell", "salt", F.ceil(F.col("size") / c.block).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
     keys_of = member.groupBy("node").agg(F.sort_array(F.collect_list("v")).alias("ks"))
     cells = (
-        dealt.join(banded, ["v", "cell"])
+        dealt.join(banded, ["v", "cell", "salt"])
         .withColumn("own", own)
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
         .select("node", "part", "band", "v", "cell", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
@@ -314,7 +357,9 @@ def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
     bundles = max(64, -(-dealt.count() // 10_000))
     cells = cells.withColumn("bundle", F.pmod(F.xxhash64("v", "cell", "i", "j"), F.lit(bundles)))
     rest = durable(cells.groupBy("bundle").applyInPandas(bundle, "a binary, b binary").distinct())
-    return first.unionByName(_confirmed(rest, texts, c))
+    out = durable(first.unionByName(_confirmed(rest, texts, c)))
+    release(member, first, dealt, rest)
+    return out
 
 
 def group(docs: DataFrame, c: NearDedup = NearDedup()) -> DataFrame:
@@ -326,10 +371,12 @@ def group(docs: DataFrame, c: NearDedup = NearDedup()) -> DataFrame:
     nodes = durable(sketched.where("n > 0").groupBy("node").agg(F.min(place).alias("place"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("low").alias("low")))
     source = docs.select(F.coalesce("doc_id", last).alias("d"), F.xxhash64("text").alias("mark"), "text")
     texts = source.join(nodes.select("node", "place.d", "place.mark"), ["d", "mark"]).select("node", "text")
-    parts = connected_components(_links(nodes, texts, c))
+    links = _links(nodes, texts, c)
+    parts = connected_components(links)
     placed = nodes.select("node", "place").join(parts, "node", "left").withColumn("component", F.coalesce("component", "node"))
     firsts = placed.groupBy("component").agg(F.min("place").alias("least"))
-    final = placed.join(firsts, "component").select("node", "least")
+    final = durable(placed.join(firsts, "component").select("node", "least"))
+    release(links, parts, nodes)
     none = F.col("n") == 0
     return sketched.select("row_id", "doc_id", "mark", "n", "node").join(final, "node", "left").select(
         "doc_id", "mark", F.col("n").alias("n_shingles"),
@@ -340,12 +387,14 @@ def group(docs: DataFrame, c: NearDedup = NearDedup()) -> DataFrame:
 
 def keep_one(docs: DataFrame, c: NearDedup = NearDedup()) -> DataFrame:
     """docs with the columns of documents -> one row of each component, unchanged."""
-    d, mark, copy = F.col("doc_id"), F.xxhash64("text"), F.row_number().over(Window.partitionBy("_mark", "doc_id").orderBy("_copy"))
-    kept = group(docs, c).where("first").select(F.col("doc_id").alias("_id"), F.col("mark").alias("_mark0"))
+    d, mark, copy, place = unused(docs.columns, "d", "mark", "copy", "place")
+    last = F.lit((1 << 63) - 1)
+    kept = group(docs.select("doc_id", "text"), c).where("first").select(F.coalesce("doc_id", last).alias(d), F.col("mark").alias(mark)).distinct()
     # Equal rows (same id and text) are one component: the first of them stays.
-    marked = docs.withColumn("_mark", mark).withColumn("_copy", F.monotonically_increasing_id())
-    found = marked.join(kept, d.eqNullSafe(F.col("_id")) & (F.col("_mark") == F.col("_mark0")), "left_semi")
-    return found.withColumn("_copy", copy).where((F.col("_copy") == 1) | F.col("text").isNull() | (F.trim("text") == "")).select(*docs.columns)
+    marked = docs.withColumns({d: F.coalesce("doc_id", last), mark: F.xxhash64("text"), copy: F.monotonically_increasing_id()})
+    found = marked.join(kept, [d, mark], "left_semi").withColumn(place, F.row_number().over(Window.partitionBy(d, mark).orderBy(copy)))
+    wordless = F.coalesce(~F.col("text").rlike("[^ \\x09-\\x0D]"), F.lit(True))
+    return found.where((F.col(place) == 1) | wordless).select(*docs.columns)
 
 
 def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
