@@ -186,8 +186,8 @@ def _sketches(docs: DataFrame, c: NearDedup) -> DataFrame:
     return rows.mapInArrow(run, "row_id long, doc_id long, mark long, n long, node binary, sketch binary, low array<long>")
 
 
-def _confirmed(pairs: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
-    """pairs (a, b) of nodes -> those whose full sets reach the limit. texts (node, text)."""
+def _confirmed(pairs: DataFrame, nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
+    """pairs (a, b) of nodes -> those whose full sets reach the limit. nodes (node, place), source (d, mark, text)."""
     percent = round(100 * c.similarity)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -202,9 +202,14 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
                     keep.append(similar(shingle_set(x, c.words), last[1], percent))
                 yield p.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    used = texts.join(pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct(), "node", "left_semi")
+    # Written, so that its size is known: where few texts are asked for, they are not shuffled all.
+    asked = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    wanted = durable(asked.join(nodes.select("node", "place.d", "place.mark"), "node"))
+    used = source.join(wanted, ["d", "mark"]).dropDuplicates(["node"]).select("node", "text")
     with_a = pairs.join(used.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a")
-    return with_a.join(used.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary")
+    out = durable(with_a.join(used.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary"))
+    release(wanted)
+    return out
 
 
 def _spread(lists: DataFrame) -> DataFrame:
@@ -245,8 +250,8 @@ def _members(nodes: DataFrame, c: NearDedup) -> DataFrame:
     return out
 
 
-def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
-    """nodes (node, n, sketch, low), texts (node, text) -> confirmed links (a, b) that connect all that is connected."""
+def _links(nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
+    """nodes (node, place, n, sketch, low), source (d, mark, text) -> confirmed links (a, b) that connect all that is connected."""
     member = _members(nodes, c)
     sketch = nodes.select("node", "n", "sketch")
     of = lambda side: sketch.select(F.col("node").alias(side), F.col("n").alias("n" + side), F.col("sketch").alias("s" + side))
@@ -270,20 +275,24 @@ def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
         star = star.select("node", "part", F.explode("ls").alias("x")).where("part <> x.part").select(F.col("node").alias("a"), F.col("x.node").alias("b")).distinct()
         rated = star.join(of("a"), "a").join(of("b"), "b").where(near).mapInPandas(estimated, "a binary, b binary, estimate double")
         best = durable(rated.groupBy("a").agg(F.max(F.struct("estimate", "b")).alias("x")).select("a", F.col("x.b").alias("b")))
-        out = durable(_confirmed(best, texts, c))
+        out = _confirmed(best, nodes, source, c)
         release(best)
         return out
 
     first = stars(member.withColumn("part", F.col("node")), (1, 2, 3))
+    joined = connected_components(first)
     for seeds in ((4, 5, 6), (7, 8, 9)):  # large lists again, between the parts that they still have
-        joined = connected_components(first)
         warm = durable(member.where("hot").join(joined, "node", "left").select("node", "v", "salt", "salts", "hot", F.coalesce("component", "node").alias("part")))
-        more = stars(warm.join(_mixed(warm, ["v"]).select("v", "salt"), ["v", "salt"]), seeds)
+        left = durable(_mixed(warm, ["v"]).select("v", "salt"))
+        if left.isEmpty():
+            release(warm, left)
+            break
+        more = stars(warm.join(left, ["v", "salt"]), seeds)
         former, first = first, durable(first.unionByName(more))
-        release(joined, warm, more, former)
+        release(joined, warm, left, more, former)
+        joined = connected_components(first)
 
     # What the stars left apart: lists with several components, block against block.
-    joined = connected_components(first)
     now = durable(member.join(joined, "node", "left").select("node", "v", "salt", "salts", F.coalesce("component", "node").alias("part")))
     apart = _mixed(now, ["v"])
     # A list of several blocks is first split by length: similar sets lie in one band or the next.
@@ -357,8 +366,9 @@ def _links(nodes: DataFrame, texts: DataFrame, c: NearDedup) -> DataFrame:
     bundles = max(64, -(-dealt.count() // 10_000))
     cells = cells.withColumn("bundle", F.pmod(F.xxhash64("v", "cell", "i", "j"), F.lit(bundles)))
     rest = durable(cells.groupBy("bundle").applyInPandas(bundle, "a binary, b binary").distinct())
-    out = durable(first.unionByName(_confirmed(rest, texts, c)))
-    release(member, first, dealt, rest)
+    last = _confirmed(rest, nodes, source, c)
+    out = durable(first.unionByName(last))
+    release(member, first, dealt, rest, last)
     return out
 
 
@@ -370,8 +380,7 @@ def group(docs: DataFrame, c: NearDedup = NearDedup()) -> DataFrame:
     place = F.struct(F.coalesce("doc_id", last).alias("d"), "mark", F.col("row_id").alias("r"))
     nodes = durable(sketched.where("n > 0").groupBy("node").agg(F.min(place).alias("place"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("low").alias("low")))
     source = docs.select(F.coalesce("doc_id", last).alias("d"), F.xxhash64("text").alias("mark"), "text")
-    texts = source.join(nodes.select("node", "place.d", "place.mark"), ["d", "mark"]).select("node", "text")
-    links = _links(nodes, texts, c)
+    links = _links(nodes, source, c)
     parts = connected_components(links)
     placed = nodes.select("node", "place").join(parts, "node", "left").withColumn("component", F.coalesce("component", "node"))
     firsts = placed.groupBy("component").agg(F.min("place").alias("least"))
