@@ -10,7 +10,8 @@ Near copies would teach the lexicon the words of one text: of the sampled rows w
 longest words only one is used. Scoring is one pass over the texts without a shuffle.
 
 Defined results: null and empty texts are scored as texts without words. Without any labelled
-row every score is 0.
+row every score is 0; with labels of one class alone every score is that class. Where a third of
+the labelled rows would lack a class, trees are fitted and calibrated on all of them.
 """
 
 from __future__ import annotations
@@ -111,10 +112,11 @@ class ToxicityModel:
     learned: dict[str, float]
     trees: BoostedTrees | None = None
     knots: tuple[np.ndarray, np.ndarray] | None = None
+    share: float = 0.0
 
     def score(self, texts: list[str]) -> np.ndarray:
         if self.trees is None:
-            return np.zeros(len(texts))
+            return np.full(len(texts), self.share)
         x = np.array([features(t, self.learned) for t in texts], float).reshape(-1, N_FEATURES)
         return np.clip(np.interp(self.trees.margin(x), *self.knots), 0, 1)
 
@@ -146,8 +148,7 @@ def fit(labelled: DataFrame, sample: int = 12_000, lexicon_size: int = 400, leas
             for b in batches:
                 for text, label in zip(b["text"], b["label"], strict=True):
                     for w in set(_WORDS.findall(text.lower())):
-                        if len(w) < 40:
-                            seen.setdefault(w, [0, 0])[int(label)] += 1
+                        seen.setdefault(w, [0, 0])[int(label)] += 1
             yield pd.DataFrame([(w, *c) for w, c in seen.items()], columns=["word", "good", "bad"])
 
         odds = F.log((F.col("bad") + 0.5) / (bad + 1.0)) - F.log((F.col("good") + 0.5) / (good + 1.0))
@@ -162,11 +163,14 @@ def fit(labelled: DataFrame, sample: int = 12_000, lexicon_size: int = 400, leas
         got = sorted(rows.mapInPandas(measured, "doc_id long, label int, x binary").collect(), key=lambda r: r.doc_id)
     finally:
         rows.unpersist()
-    if len(got) < 12 or not bad or not good:
-        return ToxicityModel(learned)
+    if not bad or not good:
+        return ToxicityModel(learned, share=float(bool(bad)))
     x = np.frombuffer(b"".join(r.x for r in got), float).reshape(len(got), N_FEATURES)
     y = np.array([r.label for r in got], float)
     held = np.arange(len(y)) % 3 == 1
+    if min(len(set(y[held])), len(set(y[~held]))) < 2:  # a class would be missing on one side
+        trees = BoostedTrees().fit(x, y)
+        return ToxicityModel(learned, trees, isotonic(trees.margin(x), y))
     trees = BoostedTrees().fit(x[~held], y[~held])
     return ToxicityModel(learned, trees, isotonic(trees.margin(x[held]), y[held]))
 
