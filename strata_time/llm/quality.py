@@ -137,21 +137,24 @@ def _drawn(rows: DataFrame, bound: int, seed: int) -> list:
 def fit(positives: DataFrame, unlabelled: DataFrame, sample: int = 6000, rounds: int = 400) -> QualityModel:
     """positives and unlabelled (doc_id, text); at most about ``sample`` rows of each are used."""
     p, u = _drawn(positives, sample, 31), _drawn(unlabelled, sample, 37)
-    if len(p) < 8 or len(u) < 8:
+    if not p or not u:
         return QualityModel()
     x = np.frombuffer(b"".join(p + u), float).reshape(-1, N_FEATURES)
     is_p = np.arange(len(x)) < len(p)
     model = QualityModel(centre=x.mean(0), scale=x.std(0) + 1e-9)
     z = model.standard(x)
     odd = np.random.default_rng(3).random(len(x)) < 0.5  # equal rows may fall on both sides
+    even = ~odd
+    if not all((half & kind).any() for half in (odd, even) for kind in (is_p, ~is_p)):
+        odd = even = np.ones(len(x), bool)  # too few rows for two halves: both are all of them
     weight = np.where(is_p, 1 / is_p.sum(), 1 / (~is_p).sum())
 
     def told_apart(f: np.ndarray) -> np.ndarray:  # logistic loss, both classes of equal weight
-        return weight[~odd] * (1 / (1 + np.exp(-np.clip(f, -30, 30))) - is_p[~odd])
+        return weight[even] * (1 / (1 + np.exp(-np.clip(f, -30, 30))) - is_p[even])
 
-    first = _Network(N_FEATURES).train(z[~odd], told_apart, 200)(z)
+    first = _Network(N_FEATURES).train(z[even], told_apart, 200)(z)
     model.prior = estimate_prior(first[odd & is_p], first[odd & ~is_p])
-    model.network = _Network(N_FEATURES).train(z[~odd], non_negative_gradient(is_p[~odd], model.prior), rounds)
+    model.network = _Network(N_FEATURES).train(z[even], non_negative_gradient(is_p[even], model.prior), rounds)
     f = model.network(z)
     at, share = isotonic(f[odd], is_p[odd].astype(float), np.where(is_p, model.prior / (odd & is_p).sum(), 1 / (odd & ~is_p).sum())[odd])
     model.knots = at, np.clip(share / np.maximum(1 - share, 1e-9), 0, 1)
