@@ -11,7 +11,8 @@ the replaced ones lie.
 The benchmark is the bounded side: it is taken in blocks of at most ``block_tokens`` tokens, and
 each block is matched against all documents in one pass without a shuffle, whatever the number of
 items. Items with equal tokens count as one, the smallest id. Items shorter than the short
-masks' span take no part.
+masks' span are looked up whole: all their tokens must follow each other. Items of fewer than
+``shortest`` tokens take no part, as single words occur everywhere.
 
 Defined results: null and empty texts leak nothing; with an empty benchmark the result is empty.
 """
@@ -34,6 +35,7 @@ from strata_time.llm.common import table
 LONG_MASKS = ("110110011011", "111010110101", "101101101101", "111111110000")
 SHORT_MASKS = ("111011", "110111", "101111")
 SHORT_BELOW = 40
+SHORTEST = 3
 _TOKEN = re.compile(r"\w+")
 _COEFFICIENTS = np.array([pow(0x9E3779B97F4A7C15, k + 3, 1 << 64) for k in range(16)], np.uint64)
 
@@ -73,7 +75,8 @@ class BenchmarkIndex:
         self.ids = [np.array([self.vocabulary[w] for w in words], np.int64) for _, words in self.items]
         self.tables = []
         self.seen = np.zeros(1 << 20, bool)
-        for masks, fits in ((LONG_MASKS, lambda n: n >= len(LONG_MASKS[0])), (SHORT_MASKS, lambda n: n < SHORT_BELOW)):
+        whole = [(("1" * k,), lambda n, k=k: n == k) for k in range(1, len(SHORT_MASKS[0]))]
+        for masks, fits in (*whole, (SHORT_MASKS, lambda n: len(SHORT_MASKS[0]) <= n < SHORT_BELOW), (LONG_MASKS, lambda n: n >= len(LONG_MASKS[0]))):
             for mask in masks:
                 found = [(h, np.full(len(at), i), at) for i, x in enumerate(self.ids) if fits(len(x)) for at, h in [_seeds(x, mask)]]
                 if sum(len(h) for h, _, _ in found):
@@ -112,6 +115,7 @@ class BenchmarkIndex:
         for d, i, shift in sorted(diagonals):
             x = self.ids[i]
             a, b = max(0, -shift), min(len(x), sizes[d] - shift)
+            floor = min(5, len(x))  # items of five tokens or fewer count whole
             equal = x[a:b] == ids[starts[d] + a + shift : starts[d] + b + shift]
             # Best stretch: +1 for an equal token, -3 for another one.
             run = np.concatenate([[0], np.cumsum(np.where(equal, 1, -3))])
@@ -119,11 +123,11 @@ class BenchmarkIndex:
             end = int((run - low).argmax())
             start = int(np.flatnonzero(run[: end + 1] == low[end])[0])
             same = int(equal[start:end].sum())
-            if same < min(least, max(share * len(x), 5)) and equal.sum() >= max(share * len(x) - 1e-9, 5):
+            if same < min(least, max(share * len(x), floor)) and equal.sum() >= max(share * len(x) - 1e-9, floor):
                 # Replaced tokens cut the stretch short, but the item is there as a whole.
                 on = np.flatnonzero(equal)
                 start, end, same = int(on[0]), int(on[-1]) + 1, len(on)
-            if same >= min(least, max(share * len(x) - 1e-9, 5)) and same > best[d].get(i, (0, 0))[1]:
+            if same >= min(least, max(share * len(x) - 1e-9, floor)) and same > best[d].get(i, (0, 0))[1]:
                 best[d][i] = (self.items[i][0], same, end - start, a + shift + start)
         return [sorted(x.values()) for x in best]
 
@@ -140,7 +144,7 @@ def _grouped(texts: list[str | None], chars: int = 1_000_000) -> Iterator[tuple[
         at = end
 
 
-def blocks(benchmark: DataFrame, block_tokens: int = 400_000) -> Iterator[BenchmarkIndex]:
+def blocks(benchmark: DataFrame, block_tokens: int = 400_000, shortest: int = SHORTEST) -> Iterator[BenchmarkIndex]:
     """The benchmark in indexes of about ``block_tokens`` tokens at most."""
     items = benchmark.where("text is not null").select("item_id", "text")
     total = items.select(F.sum(F.size(F.split("text", r"\s+")))).first()[0] or 0
@@ -151,7 +155,7 @@ def blocks(benchmark: DataFrame, block_tokens: int = 400_000) -> Iterator[Benchm
         by: dict[tuple[str, ...], int] = {}
         for r in items.where(F.pmod(F.xxhash64("text"), F.lit(n)) == k).toLocalIterator():
             words = tuple(tokens(r.text))
-            if len(words) >= len(SHORT_MASKS[0]):
+            if len(words) >= shortest:
                 by[words] = min(by.get(words, r.item_id), r.item_id)
         if by:
             yield BenchmarkIndex(sorted((i, list(w)) for w, i in by.items()))
