@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strata_time.llm.common import durable, table
+from strata_time.llm.common import durable, release, table
 
 _BASE = 0x9E3779B97F4A7C15
 _BYTES = np.random.default_rng(77).integers(1, 1 << 63, 256, dtype=np.uint64)
@@ -289,6 +289,7 @@ def removed_ranges(docs: DataFrame, r: Repeats = Repeats()) -> DataFrame:
     counted = each.join(twice, "digest").groupBy("klass", "context").agg(F.array_sort(F.collect_list("start")).alias("firsts")).select("klass", "context", "firsts", F.col("firsts").alias("lasts"))
 
     sorted_ = durable(small.unionByName(counted))
+    release(texts)
     whole = judged.where("n > 1").select("klass", "context", F.lit(True).alias("whole"))
     verdict = whole.join(sorted_, ["klass", "context"], "full")
     start = F.when(F.col("whole"), F.array("lo")).otherwise(F.transform("firsts", lambda x: x + F.col("lo")))
