@@ -8,8 +8,11 @@ cut at the points of their arguments. No method runs a job per period or item.
 
 The per-expression methods differ in what an item carries: in-place items are references, whose
 children are fetched by a join on the tree; copied items carry their pruned subtree as a nested
-array and steps unpack it; the idiomatic method runs a path without predicates as one chain of
-joins with a single intersection at its end.
+array and steps unpack it; the idiomatic method runs each stretch of a path between predicates as
+one chain of joins with a single intersection at its end.
+
+Where whole documents are sliced, elements without stamps are valid in every constant period. They
+stay without a number until they meet something that has one, or until a value is taken.
 """
 
 from __future__ import annotations
@@ -23,9 +26,10 @@ from pyspark.sql import functions as F
 from strata_time.functions.periods import B, E
 from strata_time.model.period import Period, instant
 from strata_time.operators.coalesce import coalesce_values
-from strata_time.operators.points import keyed_sweep, prefix_sums, slice_rows
+from strata_time.operators.joins import interval_join
+from strata_time.operators.points import keyed_sweep, prefix_sums, settled, slice_rows
 from strata_time.plans.analyze import SlicingUnsupported, names_of
-from strata_time.plans.syntax import Call, Compare, Doc, For, Here, Let, Literal, Node, Path, Quantified, Step, Var
+from strata_time.plans.syntax import Arith, Call, Compare, Doc, For, Here, If, Let, Literal, Logic, Node, Path, Quantified, Step, Var
 from strata_time.sources.catalog import NODE, Catalog, Document
 
 ITEM = ("tree", "node", "parent", "name", "value", "pos")
@@ -35,7 +39,7 @@ ITEM = ("tree", "node", "parent", "name", "value", "pos")
 class Frame:
     df: DataFrame | None  # None: the single empty iteration
     keys: list[str] = field(default_factory=list)
-    vars: dict[str, tuple[Document, str]] = field(default_factory=dict)  # variable -> document, element name
+    vars: dict[str, tuple[Document, list[str]]] = field(default_factory=dict)  # variable -> document, element names
 
 
 @dataclass
@@ -81,6 +85,8 @@ class Evaluator:
     def _meet(self, left: DataFrame, right: DataFrame, on: Column, clip: bool = True) -> DataFrame:
         """Rows of both that agree and are valid together. The right side's time is called r*."""
         if self.sliced:
+            if not ("cp_id" in left.columns and "cp_id" in right.columns):
+                return left.join(right, on)
             right = right.withColumnRenamed("cp_id", "r_cp")
             return left.join(right, on & (left["cp_id"] == F.col("r_cp"))).drop("r_cp")
         right = right.withColumnRenamed(B, "r_b").withColumnRenamed(E, "r_e")
@@ -92,9 +98,23 @@ class Evaluator:
     # -- paths -----------------------------------------------------------------------------
 
     def _table(self, doc: Document, names: list[str], prefix: str = "i") -> DataFrame:
-        rows = self._timed(doc.nodes(names))
+        rows = doc.nodes(names)
+        always = self.sliced and not any(n in doc.stamped for n in names)
+        rows = rows if always else self._timed(rows)
         renamed = {"tree_key": "tree", "node_id": "node", "parent_id": "parent", "name": "name", "value": "value", "pos": "pos"}
-        return rows.select(*[F.col(a).alias(f"{prefix}_{b}") for a, b in renamed.items()], *self.time)
+        return rows.select(*[F.col(a).alias(f"{prefix}_{b}") for a, b in renamed.items()], *([] if always else self.time))
+
+    def _numbered(self, df: DataFrame) -> DataFrame:
+        """Rows that are valid always, in every constant period."""
+        if not self.sliced or "cp_id" in df.columns:
+            return df
+        ends = F.broadcast(self.cp.agg(F.min("cp_id").alias("c0"), F.max("cp_id").alias("c1")))  # one row
+        return df.join(ends).withColumn("cp_id", F.explode(F.sequence("c0", "c1"))).drop("c0", "c1")
+
+    def items(self, p: Path, frame: Frame) -> Items:
+        """A path whose items all have their time."""
+        found = self.path(p, frame)
+        return replace(found, df=self._numbered(found.df))
 
     def _document(self, d: Doc) -> Document:
         if d.computed is not None:
@@ -111,44 +131,68 @@ class Evaluator:
             doc = self._document(p.source)
             first, steps = steps[0], steps[1:]
             names = [n for n in (doc.descendants("") if first.axis == "descendant" else doc.children("")) if first.test in ("*", n)]
-            if not names:
-                raise SlicingUnsupported(f"{doc.name} has no element {first.test}")
-            if self.fused and steps and not first.predicates and all(s.axis == "child" and not s.predicates and s.test != "*" for s in steps):
-                return self._one_pass(doc, names, steps)
-            items = Items(self._table(doc, names), doc, names)
-            if self.copying and not self.fused:
+            if names:
+                items = Items(self._table(doc, names), doc, names)
+            else:
+                items = Items(self._table(doc, list(doc.children(""))).where(F.lit(False)), doc, [])
+            if self.copying:
                 items = self._with_copies(items)
             items = self._predicates(items, first, frame)
         elif isinstance(p.source, Var):
-            doc, name = frame.vars[p.source.name]
+            doc, names = frame.vars[p.source.name]
             v = p.source.name
             columns = [F.col(f"v_{v}_{c}").alias(f"i_{c}") for c in ITEM]
             sub = f"v_{v}_sub" in frame.df.columns
-            items = Items(frame.df.select("*", *columns, *([F.col(f"v_{v}_sub").alias("i_sub")] if sub else [])), doc, [name], sub)
+            items = Items(frame.df.select("*", *columns, *([F.col(f"v_{v}_sub").alias("i_sub")] if sub else [])), doc, names, sub)
         elif isinstance(p.source, Here):
             items = here
         else:
             raise SlicingUnsupported("a path starts from a document, a variable or the context item")
-        for s in steps:
-            items = self._predicates(self._step(items, s), s, frame)
+        while steps:
+            run = self._stretch(steps) if self.fused else steps[:1]
+            steps = steps[len(run) :]
+            items = self._predicates(self._chain(items, run) if len(run) > 1 else self._step(items, run[0]), run[-1], frame)
         return items
 
-    def _one_pass(self, doc: Document, names: list[str], steps: list[Step]) -> Items:
-        """The whole path as one chain of joins; periods are intersected once, at the end."""
-        rename = lambda n, k: self._timed(doc.nodes(n)).select(
-            F.col("tree_key").alias("i_tree"), F.col("node_id").alias(f"node{k}"), F.col("parent_id").alias(f"node{k - 1}"),
-            *[F.col(c).alias(f"{c}{k}") for c in ("name", "value", "pos")], *([F.col(B).alias(f"b{k}"), F.col(E).alias(f"e{k}")] if not self.sliced else ["cp_id"])
-        )
-        out = rename(names, 0)
+    def _stretch(self, steps: list[Step]) -> list[Step]:
+        """The first steps up to one with predicates, as long as all go to named children."""
+        run: list[Step] = []
+        for s in steps:
+            if s.axis != "child" or s.test == "*":
+                break
+            run.append(s)
+            if s.predicates:
+                break
+        return run or steps[:1]
+
+    def _chain(self, items: Items, steps: list[Step]) -> Items:
+        """Several child steps as one chain of joins; periods are intersected once, at the end."""
+        doc, names = items.doc, items.names
+        out = items.df.withColumnsRenamed({f"i_{c}": f"{c}0" for c in ITEM} | {B: "b0", E: "e0"})
         for k, s in enumerate(steps, 1):
-            names = [s.test]
-            out = out.join(rename(names, k), ["i_tree", f"node{k - 1}"])
+            below = [n for n in dict.fromkeys(n for top in names for n in doc.children(top)) if n == s.test and n not in doc.attributes]
+            if not below:
+                return Items(items.df.where(F.lit(False)), doc, [])
+            right = self._table(doc, below, "r").withColumnsRenamed({f"r_{c}": f"{c}{k}" for c in ITEM} | {B: f"b{k}", E: f"e{k}"})
+            on = F.col(f"node{k - 1}") == F.col(f"parent{k}")
+            out = out.join(right, on if set(names) & set(doc.shared) else on & (F.col(f"tree{k - 1}") == F.col(f"tree{k}")))
+            names = below
         k = len(steps)
-        both = [f"{x}{i}" for x in "be" for i in range(k + 1)]
         self.counts["clips"] = self.counts.get("clips", 0) + 1
-        out = out.withColumn(B, F.greatest(*both[: k + 1])).withColumn(E, F.least(*both[k + 1 :])).where(F.col(B) < F.col(E))
-        last = [F.col(f"node{k}").alias("i_node"), F.col(f"node{k - 1}").alias("i_parent"), *[F.col(f"{c}{k}").alias(f"i_{c}") for c in ("name", "value", "pos")]]
-        return Items(out.select("i_tree", *last, B, E), doc, names)
+        begins, ends = ([f"{x}{i}" for i in range(k + 1)] for x in "be")
+        out = out.withColumn(B, F.greatest(*begins)).withColumn(E, F.least(*ends)).where(F.col(B) < F.col(E))
+        keep = [c for c in items.df.columns if not c.startswith("i_") and c not in (B, E)]
+        return Items(out.select(*keep, *[F.col(f"{c}{k}").alias(f"i_{c}") for c in ITEM], B, E), doc, names)
+
+    def _below(self, items: Items, right: DataFrame, up: str) -> Column:
+        """Joins on the tree and a column that holds the id of the item above."""
+        same = items.df["i_node"] == F.col(up)
+        return same if set(items.names) & set(items.doc.shared) else same & (items.df["i_tree"] == F.col("r_tree"))
+
+    def _upwards(self, doc: Document, names: list[str], node: str) -> Column:
+        """Ids of the nodes above one that may have these names, as rows."""
+        ups = F.array(*[F.substring_index(node, "/", d) for d in doc.depths(names)])
+        return F.explode(F.array_distinct(F.filter(ups, lambda x: x != F.col(node))))
 
     def _with_copies(self, items: Items) -> Items:
         """Each item with the parts of its subtree that the query mentions, as one array."""
@@ -156,12 +200,13 @@ class Evaluator:
         wanted = list(dict.fromkeys(wanted))
         if not wanted:
             return replace(items, df=items.df.withColumn("i_sub", F.array().cast(_SUB)), sub=True)
-        depth = len(items.doc.ancestors(items.names[0])) + 1
         below = self._timed(items.doc.nodes(wanted)).select(
-            F.col("tree_key").alias("s_tree"), F.substring_index("node_id", "/", depth).alias("s_top"),
+            F.col("tree_key").alias("s_tree"), self._upwards(items.doc, items.names, "node_id").alias("s_top"),
             F.struct("node_id", "parent_id", "name", "value", "pos", F.col(B).alias("b"), F.col(E).alias("e")).alias("s"),
-        ).groupBy("s_tree", "s_top").agg(F.collect_list("s").alias("i_sub"))
-        df = items.df.join(below, (items.df.i_tree == below.s_tree) & (items.df.i_node == below.s_top), "left").drop("s_tree", "s_top")
+        )
+        below = below.join(items.df.select(F.col("i_node").alias("s_top")).distinct(), "s_top", "left_semi")
+        below = below.groupBy("s_top").agg(F.collect_list("s").alias("i_sub"))
+        df = items.df.join(below, items.df.i_node == below.s_top, "left").drop("s_top")
         return replace(items, df=df.withColumn("i_sub", self._pruned(F.coalesce("i_sub", F.array().cast(_SUB)))), sub=True)
 
     def _pruned(self, sub: Column) -> Column:
@@ -180,34 +225,30 @@ class Evaluator:
             if s.axis != "attribute" and s.test in doc.attributes:
                 found = []
             if not found:
-                raise SlicingUnsupported(f"no {s.axis} {s.test} below {names}")
+                return Items(items.df.where(F.lit(False)), doc, [], items.sub)
             if items.sub:
                 return self._unpack(items, found, s.axis)
             right = self._table(doc, found, "r")
             if s.axis == "descendant":
-                depth = len(doc.ancestors(names[0])) + 1
-                right = right.withColumn("r_up", F.substring_index("r_node", "/", depth))
-                on = (items.df["i_tree"] == F.col("r_tree")) & (items.df["i_node"] == F.col("r_up"))
-            else:
-                on = (items.df["i_tree"] == F.col("r_tree")) & (items.df["i_node"] == F.col("r_parent"))
+                right = right.withColumn("r_up", self._upwards(doc, names, "r_node"))
+            on = self._below(items, right, "r_up" if s.axis == "descendant" else "r_parent")
             return Items(self._shifted(self._meet(items.df, right, on)), doc, found)
         if s.axis in ("parent", "ancestor"):
-            above = [n for low in names for n in (doc.ancestors(low) if s.axis == "ancestor" else [doc.parent(low)]) if n and s.test in ("*", n)]
+            above = [n for low in names for n in (doc.ancestors(low) if s.axis == "ancestor" else doc.parents(low)) if s.test in ("*", n)]
             above = list(dict.fromkeys(above))
             if not above:
-                return Items(items.df.where(F.lit(False)), doc, names)
-            depths = {len(doc.ancestors(n)) + 1 for n in above}
-            parts = []
-            for depth in sorted(depths):
-                level = [n for n in above if len(doc.ancestors(n)) + 1 == depth]
-                right = self._table(doc, level, "r")
-                on = F.substring_index(items.df["i_node"], "/", depth) == F.col("r_node")
-                parts.append(self._shifted(self._meet(items.df, right, on)))
-            return Items(reduce(DataFrame.unionByName, parts), doc, above)
+                return Items(items.df.where(F.lit(False)), doc, [])
+            up = F.explode(F.array("i_parent")) if s.axis == "parent" else self._upwards(doc, above, "i_node")
+            lower = items.df.withColumn("i_up", up)
+            right = self._table(doc, above, "r")
+            return Items(self._shifted(self._meet(lower, right, lower["i_up"] == F.col("r_node"))), doc, above)
         if s.axis == "self":
             return replace(items, df=items.df.where(F.lit(True) if s.test == "*" else F.col("i_name") == s.test))
         if s.axis in ("following-sibling", "preceding-sibling"):
-            near = [n for n in doc.children(doc.parent(names[0])) if n not in doc.attributes and s.test in ("*", n)]
+            near = [n for p in dict.fromkeys(p for low in names for p in doc.parents(low) or [""]) for n in doc.children(p) if n not in doc.attributes and s.test in ("*", n)]
+            near = list(dict.fromkeys(near))
+            if not near:
+                return Items(items.df.where(F.lit(False)), doc, [])
             right = self._table(doc, near, "r")
             mine, theirs = F.struct(items.df["i_pos"], items.df["i_node"]), F.struct("r_pos", "r_node")
             later = theirs > mine if s.axis.startswith("following") else theirs < mine
@@ -216,7 +257,7 @@ class Evaluator:
 
     def _shifted(self, df: DataFrame) -> DataFrame:
         """The step's result becomes the item."""
-        keep = [c for c in df.columns if not c.startswith(("i_", "r_"))] + (["cp_id"] if self.sliced else [])
+        keep = [c for c in df.columns if not c.startswith(("i_", "r_"))]
         return df.select(*dict.fromkeys(keep), *[F.col(f"r_{c}").alias(f"i_{c}") for c in ITEM])
 
     def _unpack(self, items: Items, found: list[str], axis: str) -> Items:
@@ -248,7 +289,7 @@ class Evaluator:
         group = [*keys, "i_tree", "i_parent"]
         order = [F.col("i_pos"), F.col("i_node")] if k > 0 else [F.desc("i_pos"), F.desc("i_node")]
         if self.sliced:
-            w = Window.partitionBy(*group, "cp_id").orderBy(*order)
+            w = Window.partitionBy(*group, *[c for c in self.time if c in df.columns]).orderBy(*order)
             return df.withColumn("nth", F.row_number().over(w)).where(F.col("nth") == abs(k)).drop("nth")
         points = df.select(*group, F.explode(F.array(B, E)).alias("p_b")).distinct()
         pieces = points.withColumn("p_e", F.lead("p_b").over(Window.partitionBy(*group).orderBy("p_b"))).where(F.col("p_e").isNotNull())
@@ -281,9 +322,15 @@ class Evaluator:
             found = found.where(test)
         held = [*frame.keys, "h_id"]
         if self.sliced:
-            cover = found.select(*held, "cp_id").distinct()
-            on = [*frame.keys, "h_id", "cp_id"]
-            return replace(items, df=base.join(cover, on, "left_anti" if negated else "left_semi").select(*items.df.columns))
+            if "cp_id" in found.columns and negated:
+                base = self._numbered(base)
+            own, known = "cp_id" in base.columns, "cp_id" in found.columns
+            cover = found.select(*held, *(["cp_id"] if known else [])).distinct()
+            keep = [c for c in base.columns if c != "h_id"]
+            if known and not own:  # what was valid always takes the time of its test
+                return replace(items, df=base.join(cover, held).select(*keep, "cp_id"))
+            on = [*held, "cp_id"] if known else held
+            return replace(items, df=base.join(cover, on, "left_anti" if negated else "left_semi").select(*keep))
         cover = coalesce_values(found, held)
         if negated:
             cover = _gaps(base, cover, held)
@@ -301,10 +348,11 @@ class Evaluator:
         items = self.path(seq, frame)
         if f.where is not None:
             items = self._where(items, f, frame)
+        items = replace(items, df=self._numbered(items.df))
         v = f.var
         columns = [F.col(f"i_{c}").alias(f"v_{v}_{c}") for c in ITEM] + ([F.col("i_sub").alias(f"v_{v}_sub")] if items.sub else [])
         keep = [c for c in items.df.columns if not c.startswith("i_")]
-        return Frame(items.df.select(*keep, *columns), [*frame.keys, f"v_{v}_node"], frame.vars | {v: (items.doc, items.names[0])})
+        return Frame(items.df.select(*keep, *columns), [*frame.keys, f"v_{v}_node"], frame.vars | {v: (items.doc, items.names)})
 
     def _where(self, items: Items, f: For, frame: Frame) -> Items:
         return self._holding(items, _relative(f.where, f.var), frame)
@@ -316,25 +364,106 @@ class Evaluator:
             out, _ = self.single(tree.result, inner)
             return out, inner.keys
         if isinstance(tree, Path):
-            items = self.path(tree, frame)
+            items = self.items(tree, frame)
             return items.df.select(*frame.keys, F.col("i_value").try_cast("double").alias("val"), *self.time), frame.keys
+        if isinstance(tree, Call) and tree.name == "sequence":
+            parts = [self.values(a, frame)[0].select(*frame.keys, F.col("val").cast("double").alias("val"), *self.time) for a in tree.args]
+            return reduce(DataFrame.unionByName, parts), frame.keys
+        if isinstance(tree, Call) and tree.name == "distinct-values":
+            items = self.items(tree.args[0], frame)
+            found = items.df.select(*frame.keys, F.col("i_value").alias("val"), *self.time).where("val is not null")
+            return (found.distinct() if self.sliced else coalesce_values(found, [*frame.keys, "val"])), frame.keys
         return self.single(tree, frame)
 
+    def _base(self, frame: Frame) -> DataFrame:
+        """Time of the iterations themselves."""
+        if frame.df is not None:
+            return frame.df.select(*frame.keys, *self.time)
+        return self.cp.select("cp_id") if self.sliced else self.domain.select(F.col("lo").alias(B), F.col("hi").alias(E))
+
+    def _aligned(self, left: DataFrame, right: DataFrame, keys: list[str]) -> DataFrame:
+        """Rows of both sides (val and other) that are of one iteration and valid together."""
+        if not keys:  # two time lines, no longer than there are points: each is worked out once
+            left, right = settled(left), settled(right)
+        right = right.withColumnRenamed("val", "other")
+        if self.sliced:
+            return left.join(right, [*keys, "cp_id"])
+        if not keys:
+            return interval_join(left, right)
+        right = right.select(*[F.col(k).alias("k_" + k) for k in keys], "other", B, E)
+        on = reduce(lambda a, b: a & b, [left[k] == F.col("k_" + k) for k in keys])
+        return self._meet(left, right, on).select(*keys, "val", "other", *self.time)
+
+    def truth(self, tree: Node, frame: Frame) -> DataFrame:
+        """A test -> rows (keys, val, time) over all the time of every iteration."""
+        if isinstance(tree, Logic):
+            both = self._aligned(self.truth(tree.left, frame), self.truth(tree.right, frame), frame.keys)
+            val, other = F.col("val"), F.col("other")
+            return both.select(*frame.keys, (val & other if tree.op == "and" else val | other).alias("val"), *self.time)
+        if isinstance(tree, Call) and tree.name == "not":
+            return self.truth(tree.args[0], frame).withColumn("val", ~F.col("val"))
+        if isinstance(tree, Call) and tree.name == "empty":
+            return self.truth(Call("exists", tree.args), frame).withColumn("val", ~F.col("val"))
+        if isinstance(tree, Quantified):
+            test = tree.test if tree.kind == "some" else Call("not", (tree.test,))
+            inner = self.bind(For(tree.var, tree.seq, Literal(1)), frame)
+            some = self._aggregate("exists", self.truth(test, inner).where("val").withColumn("val", F.lit(1)).select(*frame.keys, "val", *self.time), frame)
+            return some if tree.kind == "some" else some.withColumn("val", ~F.col("val"))
+        if isinstance(tree, Compare):
+            return self._aggregate("exists", self._compared(tree, frame).withColumn("val", F.lit(1)).select(*frame.keys, "val", *self.time), frame)
+        if isinstance(tree, Call) and tree.name == "exists":
+            tree = tree.args[0]
+        if isinstance(tree, Path):
+            return self._aggregate("exists", self.items(tree, frame).df.select(*frame.keys, F.lit(1).alias("val"), *self.time), frame)
+        raise SlicingUnsupported(f"no test {type(tree).__name__} {getattr(tree, 'name', '')}")
+
+    def _compared(self, tree: Compare, frame: Frame) -> DataFrame:
+        """Pairs of values for which a comparison holds."""
+        test = lambda a, b: {"=": a == b, "!=": a != b, "<": a < b, "<=": a <= b, ">": a > b, ">=": a >= b}[tree.op]
+        if isinstance(tree.right, Literal):
+            value = tree.right.value
+            if isinstance(tree.left, Path):
+                found = self.items(tree.left, frame).df.select(*frame.keys, F.col("i_value").alias("val"), *self.time)
+                left = F.col("val").try_cast("double") if isinstance(value, (int, float)) else F.col("val")
+                return found.where(test(left, F.lit(value)))
+            return self.values(tree.left, frame)[0].where(test(F.col("val"), F.lit(value)))
+        both = self._aligned(self.values(tree.left, frame)[0], self.values(tree.right, frame)[0], frame.keys)
+        return both.where(test(F.col("val"), F.col("other")))
+
     def single(self, tree: Node, frame: Frame) -> tuple[DataFrame, list[str]]:
         """An expression of one value an iteration -> rows (keys, val, time)."""
         if isinstance(tree, Let):
             return self.single(_let_in(tree), frame)
         if isinstance(tree, Literal):
-            return frame.df.select(*frame.keys, F.lit(tree.value).alias("val"), *self.time), frame.keys
+            return self._base(frame).withColumn("val", F.lit(tree.value)).select(*frame.keys, "val", *self.time), frame.keys
+        if isinstance(tree, (Compare, Logic, Quantified)) or isinstance(tree, Call) and tree.name == "not":
+            return self.truth(tree, frame), frame.keys
+        if isinstance(tree, Arith):
+            both = self._aligned(self.single(tree.left, frame)[0], self.single(tree.right, frame)[0], frame.keys)
+            a, b = F.col("val"), F.col("other")
+            val = {"+": a + b, "-": a - b, "*": a * b, "div": F.try_divide(a, b), "mod": F.try_mod(a, b)}[tree.op]
+            return both.select(*frame.keys, val.alias("val"), *self.time).where("val is not null"), frame.keys
+        if isinstance(tree, If):
+            test = self.truth(tree.test, frame)
+            parts = []
+            for branch, holds in ((tree.then, F.col("other")), (tree.other, ~F.col("other"))):
+                got = self.single(branch, frame)[0].withColumn("val", F.col("val").cast("double"))
+                parts.append(self._aligned(got, test, frame.keys).where(holds).select(*frame.keys, "val", *self.time))
+            return parts[0].unionByName(parts[1]), frame.keys
         if isinstance(tree, Call) and tree.name in ("string", "number", "name"):
-            items = self.path(tree.args[0], frame)
+            items = self.items(tree.args[0], frame)
             column = F.col("i_name") if tree.name == "name" else F.col("i_value")
             return items.df.select(*frame.keys, (column.try_cast("double") if tree.name == "number" else column).alias("val"), *self.time), frame.keys
         if isinstance(tree, Call) and tree.name in ("count", "sum", "avg", "empty", "exists"):
             if tree.name == "count" and isinstance(tree.args[0], Path):
-                parts = self.path(tree.args[0], frame).df.select(*frame.keys, F.lit(1).alias("val"), *self.time)
+                parts = self.items(tree.args[0], frame).df.select(*frame.keys, F.lit(1).alias("val"), *self.time)
+            elif tree.name == "count" and isinstance(tree.args[0], Call) and tree.args[0].name == "sequence":
+                each = [self.items(a, frame).df if isinstance(a, Path) else self.values(a, frame)[0] for a in tree.args[0].args]
+                parts = reduce(DataFrame.unionByName, [x.select(*frame.keys, F.lit(1).alias("val"), *self.time) for x in each])
             else:
                 parts, _ = self.values(tree.args[0], frame)
+                if tree.name in ("count", "empty", "exists"):
+                    parts = parts.withColumn("val", F.lit(1))
             return self._aggregate(tree.name, parts, frame), frame.keys
         if isinstance(tree, Call) and tree.name in ("min", "max"):
             parts, _ = self.values(tree.args[0], frame)

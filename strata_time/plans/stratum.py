@@ -74,15 +74,12 @@ def slice_sequenced(tree: Node, cat: Catalog, window: Period | None = None, meth
         names = [d for d in documents_of(tree, cat.default) if d is not None] or [_folded(d) for d in tree.walk() if isinstance(d, Doc)]
         domain = settled(_domain([cat.document(n) for n in names], window, cat))
         wild = ["*"] if any(getattr(s, "test", "") == "*" for s in tree.walk()) else []
-        ev = Evaluator(cat, domain=domain, copying=method in ("copying", "idiomatic"), fused=method == "idiomatic", mentioned=names_of(tree) + wild)
+        ev = Evaluator(cat, domain=domain, copying=method == "copying", fused=method == "idiomatic", mentioned=names_of(tree) + wild)
         if method == "idiomatic":
             tree = fuse_let(tree)
-            # Steps with predicates are outside of this method: paths that have them are copied.
-            if any(getattr(s, "predicates", ()) for s in tree.walk()):
-                ev.fused = False
     frame = Frame(None)
     if isinstance(tree, Path):
-        items = ev.path(tree, frame)
+        items = ev.items(tree, frame)
         value = ["i_node", "i_name", "i_value"]
         rows, single = items.df.select(*value, "i_pos", *ev.time), False
     elif isinstance(tree, For):
@@ -151,7 +148,7 @@ def snapshot_catalog(cat: Catalog, t: Column | datetime | str) -> Catalog:
         def made(_, name=name):
             d = cat.document(name)
             now = {n: x.where(contains_instant(at)).withColumn(B, instant(BOT)).withColumn(E, instant(EOT)) for n, x in d.tables.items()}
-            return Document(d.name, now, d.below, (), d.attributes)
+            return Document(d.name, now, d.below, (), d.attributes, d.shared)
 
         out.register(name, made)
     return out
@@ -164,7 +161,7 @@ def run_current(tree: Node, cat: Catalog, now: datetime | str | None = None) ->
     one = cat.spark.range(1).select(F.lit(0).cast("long").alias("cp_id"), instant(BOT).alias(B), instant(EOT).alias(E))
     ev = Evaluator(snap, cp=one)
     if isinstance(tree, Path):
-        return ev.path(tree, Frame(None)).df.select("i_node", "i_name", "i_value")
+        return ev.items(tree, Frame(None)).df.select("i_node", "i_name", "i_value")
     if isinstance(tree, For):
         inner = ev.bind(tree, Frame(None))
         out, _ = ev.single(tree.result, inner)
@@ -205,7 +202,7 @@ def run_stored(tree: Node, cat: Catalog) -> DataFrame:
         def made(_, name=name):
             d = cat.document(name)
             always = {n: x.withColumn(B, instant(BOT)).withColumn(E, instant(EOT)) for n, x in d.tables.items()}
-            return Document(d.name, always, d.below, (), d.attributes)
+            return Document(d.name, always, d.below, (), d.attributes, d.shared)
 
         out.register(name, made)
     return run_current(tree, out, "2000-01-01")

@@ -114,6 +114,27 @@ class Quantified(Node):
     test: Node
 
 
+@dataclass(frozen=True)
+class If(Node):
+    test: Node
+    then: Node
+    other: Node
+
+
+@dataclass(frozen=True)
+class Arith(Node):
+    op: str  # + - * div mod
+    left: Node
+    right: Node
+
+
+@dataclass(frozen=True)
+class Logic(Node):
+    op: str  # and or
+    left: Node
+    right: Node
+
+
 @dataclass(frozen=True)
 class Call(Node):
     name: str

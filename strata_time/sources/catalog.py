@@ -30,6 +30,8 @@ class Document:
     #: names whose rows carry stamps of their own.
     stamped: tuple[str, ...] = ()
     attributes: tuple[str, ...] = ()
+    #: names of elements above several trees: their rows have a tree key of their own.
+    shared: tuple[str, ...] = ()
 
     def children(self, name: str) -> tuple[str, ...]:
         return self.below.get(name, ())
@@ -40,15 +42,26 @@ class Document:
             out += [c, *self.descendants(c)]
         return list(dict.fromkeys(out))
 
-    def parent(self, name: str) -> str:
-        return next((p for p, cs in self.below.items() if name in cs), "")
+    def parents(self, name: str) -> list[str]:
+        """Names that the element can lie below; none at the top."""
+        return [p for p, cs in self.below.items() if p and name in cs]
 
     def ancestors(self, name: str) -> list[str]:
-        out = []
-        while name := self.parent(name):
-            out.append(name)
+        """Names above on any way to the top, nearest first."""
+        out: list[str] = []
+        level = self.parents(name)
+        while level:
+            out += [n for n in level if n not in out]
+            level = [p for n in level for p in self.parents(n)]
         return out
 
+    def depths(self, names: list[str]) -> list[int]:
+        """Levels at which nodes of these names can lie; 1 at the top."""
+        found = {1} if any(n in self.children("") for n in names) else set()
+        for p in {p for n in names for p in self.parents(n)}:
+            found |= {d + 1 for d in self.depths([p])}
+        return sorted(found)
+
     def nodes(self, names=None) -> DataFrame:
         names = list(self.tables) if names is None else list(names)
         out = self.tables[names[0]].select(*NODE)

@@ -162,7 +162,7 @@ def publish_siblings(cat: Catalog) -> Document:
     version = siblings_ver(cat)
     # Every event type is an element name of its own; their table is one, read by wildcard.
     tables["event"] = node(version, "event", key, F.col("event_type"), user, value=F.concat_ws("|", F.col("event_type"), F.col("event_id").cast("string")))
-    return Document("siblings", tables, {"": ("a", "b"), "a": ("user",), "b": ("user",), "user": ("event",)}, ("user", "event"))
+    return Document("siblings", tables, {"": ("a", "b"), "a": ("user",), "b": ("user",), "user": ("event",)}, ("user", "event"), shared=("a", "b"))
 
 
 def publish_state(cat: Catalog) -> Document:
