@@ -444,7 +444,9 @@ class Evaluator:
             val = {"+": a + b, "-": a - b, "*": a * b, "div": F.try_divide(a, b), "mod": F.try_mod(a, b)}[tree.op]
             return both.select(*frame.keys, val.alias("val"), *self.time).where("val is not null"), frame.keys
         if isinstance(tree, If):
-            test = self.truth(tree.test, frame)
+            # The test is read by both branches, the iterations by all three parts: each is worked out once.
+            frame = frame if frame.df is None else replace(frame, df=settled(frame.df))
+            test = settled(self.truth(tree.test, frame))
             parts = []
             for branch, holds in ((tree.then, F.col("other")), (tree.other, ~F.col("other"))):
                 got = self.single(branch, frame)[0].withColumn("val", F.col("val").cast("double"))
