@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from strata_time.functions.periods import B, E
+from strata_time.operators.points import minute_of, settled, span_of
 
 
 def coalesce_values(df: DataFrame, keys: list[str]) -> DataFrame:
@@ -66,18 +67,32 @@ def is_coalesced(df: DataFrame, keys: list[str]) -> DataFrame:
 
 def coalesce_timeline(df: DataFrame, value: str) -> DataFrame:
     """Disjoint rows of one time line, as a history is: equal neighbours merge, without a task that
-    sees all rows. Runs are found inside a month, then the months' runs are joined at their seams."""
-    bucket = df.withColumn("bucket", F.date_trunc("month", B))
-    w = Window.partitionBy("bucket").orderBy(B)
+    sees all rows. Runs are found inside a minute; the first and the last of each go on to the
+    seams within spans of 31 days, and theirs to the seams along the line. The rows are written once,
+    as each level reads them."""
+    out, left = None, settled(df.select(B, E, value))
+    for level in ("minute", "span"):
+        numbered = left.withColumn("minute", minute_of(B))
+        left = _runs(numbered if level == "minute" else numbered.withColumn("minute", span_of("minute")), value, ["minute"])
+        edge = Window.partitionBy("minute")
+        left = left.withColumn("inner", (F.col("run") > F.min("run").over(edge)) & (F.col("run") < F.max("run").over(edge)))
+        inner = left.where("inner").select(B, E, value)
+        out = inner if out is None else out.unionByName(inner)
+        left = left.where(~F.col("inner")).select(B, E, value)
+    return out.unionByName(_runs(left, value, []).select(B, E, value))
+
+
+def _runs(df: DataFrame, value: str, keys: list[str]) -> DataFrame:
+    """Equal neighbours that meet, as one row with its number; each key on its own."""
+    w = Window.partitionBy(*keys).orderBy(B)
     fresh = F.when((F.lag(E).over(w) == F.col(B)) & F.lag(value).over(w).eqNullSafe(F.col(value)), 0).otherwise(1)
-    runs = bucket.withColumn("fresh", fresh).withColumn("run", F.sum("fresh").over(w))
-    local = runs.groupBy("bucket", "run", value).agg(F.min(B).alias(B), F.max(E).alias(E))
-    # First and last run of a month: one row each, so their window is as small as the time line.
-    edge = Window.partitionBy("bucket")
-    marked = local.withColumn("lo", F.min("run").over(edge)).withColumn("hi", F.max("run").over(edge))
-    inner = marked.where((F.col("run") > F.col("lo")) & (F.col("run") < F.col("hi"))).select(B, E, value)
-    outer = marked.where((F.col("run") == F.col("lo")) | (F.col("run") == F.col("hi"))).select(B, E, value)
-    line = Window.orderBy(B)
-    seam = F.when((F.lag(E).over(line) == F.col(B)) & F.lag(value).over(line).eqNullSafe(F.col(value)), 0).otherwise(1)
-    joined = outer.withColumn("fresh", seam).withColumn("run", F.sum("fresh").over(line)).groupBy("run", value).agg(F.min(B).alias(B), F.max(E).alias(E)).select(B, E, value)
-    return inner.unionByName(joined)
+    numbered = df.withColumn("fresh", fresh).withColumn("run", F.sum("fresh").over(w))
+    return numbered.groupBy(*keys, "run", value).agg(F.min(B).alias(B), F.max(E).alias(E))
+
+
+def coalesce_sequences(df: DataFrame, cp: list[str], order: list[str], value: str) -> DataFrame:
+    """Whole answers: the items of a constant period as one ordered sequence -> period, items; neighbours
+    with equal sequences merge. A period's answer must fit in a row."""
+    by = F.array_sort(F.collect_list(F.struct(*order, F.col(value).alias("_v"))))
+    whole = df.groupBy(*cp).agg(F.transform(by, lambda x: x["_v"]).alias("items"))
+    return coalesce_timeline(whole.select(B, E, "items"), "items")

@@ -1,17 +1,18 @@
 """Change points, constant periods, and the slicing of rows by them.
 
-No step sorts all points in one task. Points are numbered by bucket (a month): a count a bucket
-and a row number inside it give the ordinal, and the first point of the next bucket closes the
-last period of each. There are as many buckets as months on the time line, which bounds the small
-side whatever the data. A row's endpoints are points themselves, so that two equi-joins give its
-range of ordinals, and one ``explode`` its slices: no range join.
+No step sorts all points in one task. Points are numbered by minute: a count a minute and a row
+number inside it give the ordinal, and the first point of the next minute closes the last period of
+each. Minutes are summed up within spans of 31 days, and spans along the line. The tasks are bounded
+whatever the grain of the data: a minute holds at most 60,000,000 different instants, a span 44,640
+minutes, a century 1,179 spans. A row's endpoints are points themselves, so that two equi-joins give
+its range of ordinals, and one ``explode`` its slices: no range join.
 """
 
 from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from strata_time.functions.periods import B, E, clip_to_window
@@ -50,15 +51,36 @@ def endpoint_range(df: DataFrame) -> DataFrame:
     return df.agg(F.least(F.min(b), F.min(e)).alias("lo"), F.greatest(F.max(b), F.max(e)).alias("hi"))
 
 
-def periods_between(points: DataFrame, number: bool = True) -> DataFrame:
+SPAN = 31 * 24 * 60  # minutes
+
+
+def minute_of(column: str) -> Column:
+    """Minutes since 1970, rounded down, whatever the time zone of the session."""
+    day = F.datediff(F.col(column).cast("date"), F.lit("1970-01-01").cast("date")).cast("long")
+    return day * 1440 + F.hour(column) * 60 + F.minute(column)
+
+
+def span_of(minute: str) -> Column:
+    return F.floor(F.col(minute) / SPAN)
+
+
+def _carried(per: DataFrame, sums: list[str]) -> DataFrame:
+    """One row a minute (bucket, t0, sums) -> bucket, the first instant after it, and what all before it add up to."""
+    per = per.withColumn("span", span_of("bucket"))
+    line, inside = Window.orderBy("span"), Window.partitionBy("span").orderBy("bucket")
+    whole = per.groupBy("span").agg(F.min("t0").alias("t0"), *[F.sum(c).alias(c) for c in sums])
+    before = whole.select("span", F.lead("t0").over(line).alias("after"), *[(F.sum(c).over(line) - F.col(c)).alias("all_" + c) for c in sums])
+    rows = per.join(F.broadcast(before), "span")  # one row a span
+    return rows.select("bucket", F.coalesce(F.lead("t0").over(inside), "after").alias("next"), *[(F.col("all_" + c) + F.sum(c).over(inside) - F.col(c)).alias("_" + c) for c in sums])
+
+
+def periods_between(points: DataFrame) -> DataFrame:
     """Distinct points (t) -> cp_id, vt_begin, vt_end of neighbouring ones, in time order."""
-    bucket = points.withColumn("bucket", F.date_trunc("month", "t"))
+    bucket = points.withColumn("bucket", minute_of("t"))
     per = bucket.groupBy("bucket").agg(F.count("*").alias("n"), F.min("t").alias("t0"))
-    months = Window.orderBy("bucket")  # one row a month: bounded by the time line
-    carried = per.select("bucket", (F.sum("n").over(months) - F.col("n")).alias("offset"), F.lead("t0").over(months).alias("next"))
     inside = Window.partitionBy("bucket").orderBy("t")
-    rows = bucket.join(carried, "bucket").select(
-        (F.col("offset") + F.row_number().over(inside) - 1).alias("cp_id"), F.col("t").alias(B), F.coalesce(F.lead("t").over(inside), "next").alias(E)
+    rows = bucket.join(_carried(per, ["n"]), "bucket").select(
+        (F.col("_n") + F.row_number().over(inside) - 1).alias("cp_id"), F.col("t").alias(B), F.coalesce(F.lead("t").over(inside), "next").alias(E)
     )
     return rows.where(F.col(E).isNotNull())
 
@@ -91,12 +113,10 @@ def slice_rows(df: DataFrame, cp: DataFrame) -> DataFrame:
 
 def prefix_sums(deltas: DataFrame, columns: list[str]) -> DataFrame:
     """Deltas (t, columns...), one row a point -> vt_begin, vt_end and running sums, by buckets."""
-    bucket = deltas.withColumn("bucket", F.date_trunc("month", "t"))
+    bucket = deltas.withColumn("bucket", minute_of("t"))
     per = bucket.groupBy("bucket").agg(F.min("t").alias("t0"), *[F.sum(c).alias(c) for c in columns])
-    months = Window.orderBy("bucket")  # one row a month
-    carried = per.select("bucket", F.lead("t0").over(months).alias("next"), *[(F.sum(c).over(months) - F.col(c)).alias("_" + c) for c in columns])
     inside = Window.partitionBy("bucket").orderBy("t")
-    out = bucket.join(carried, "bucket").select(
+    out = bucket.join(_carried(per, columns), "bucket").select(
         F.col("t").alias(B), F.coalesce(F.lead("t").over(inside), "next").alias(E), *[(F.col("_" + c) + F.sum(c).over(inside)).alias(c) for c in columns]
     )
     return out.where(F.col(E).isNotNull())
