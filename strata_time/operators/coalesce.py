@@ -90,9 +90,9 @@ def _runs(df: DataFrame, value: str, keys: list[str]) -> DataFrame:
     return numbered.groupBy(*keys, "run", value).agg(F.min(B).alias(B), F.max(E).alias(E))
 
 
-def coalesce_sequences(df: DataFrame, cp: list[str], order: list[str], value: str) -> DataFrame:
-    """Whole answers: the items of a constant period as one ordered sequence -> period, items; neighbours
-    with equal sequences merge. A period's answer must fit in a row."""
+def coalesce_sequences(df: DataFrame, keys: list[str], order: list[str], value: str) -> DataFrame:
+    """Whole answers: the items of each constant period as one ordered sequence -> keys, items, period.
+    Neighbours with equal sequences merge. The items of a key in one period must fit in a row."""
     by = F.array_sort(F.collect_list(F.struct(*order, F.col(value).alias("_v"))))
-    whole = df.groupBy(*cp).agg(F.transform(by, lambda x: x["_v"]).alias("items"))
-    return coalesce_timeline(whole.select(B, E, "items"), "items")
+    whole = df.groupBy(*keys, B, E).agg(F.transform(by, lambda x: x["_v"]).alias("items"))
+    return coalesce_values(whole, [*keys, "items"]) if keys else coalesce_timeline(whole, "items")

@@ -22,11 +22,14 @@ from strata_time.model.period import BOT, EOT, Period, instant
 def settled(df: DataFrame) -> DataFrame:
     """A table that several later steps read, written once to the session's checkpoint folder.
 
-    A local session without such a folder gets one of its own.
+    A local session without such a folder gets one of its own; on a cluster it must be set.
     """
-    spark = df.sparkSession
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+    context = df.sparkSession.sparkContext
+    if not context.getCheckpointDir():
+        shared = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if not shared and not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(shared or tempfile.mkdtemp(prefix="checkpoints-"))
     return df.checkpoint(eager=True)
 
 
@@ -76,7 +79,7 @@ def _carried(per: DataFrame, sums: list[str]) -> DataFrame:
 
 def periods_between(points: DataFrame) -> DataFrame:
     """Distinct points (t) -> cp_id, vt_begin, vt_end of neighbouring ones, in time order."""
-    bucket = points.withColumn("bucket", minute_of("t"))
+    bucket = settled(points).withColumn("bucket", minute_of("t"))
     per = bucket.groupBy("bucket").agg(F.count("*").alias("n"), F.min("t").alias("t0"))
     inside = Window.partitionBy("bucket").orderBy("t")
     rows = bucket.join(_carried(per, ["n"]), "bucket").select(
@@ -101,19 +104,44 @@ def with_domain_ends(points: DataFrame, domain: DataFrame) -> DataFrame:
     return points.unionByName(domain.select(F.explode(F.array("lo", "hi")).alias("t"))).distinct()
 
 
-def slice_rows(df: DataFrame, cp: DataFrame) -> DataFrame:
-    """Rows whose endpoints are points (or lie at an end of the time line) -> one row a period, cp_id."""
-    lo = cp.agg(F.min(B).alias("lo"), F.max(E).alias("hi"), F.max("cp_id").alias("top"))
+def ordinals(df: DataFrame, cp: DataFrame) -> DataFrame:
+    """Rows whose endpoints are points (or lie at an end of the time line) with their first and last cp_id: ob, oe."""
+    lo = cp.agg(F.min(B).alias("lo"), F.max(E).alias("hi"))
     cut = df.join(F.broadcast(lo))  # one row
     cut = cut.withColumn(B, F.greatest(B, "lo")).withColumn(E, F.least(E, "hi")).where(F.col(B) < F.col(E))
     first = cut.join(cp.select(F.col(B), F.col("cp_id").alias("ob")), B)
-    last = first.join(cp.select(F.col(E), F.col("cp_id").alias("oe")), E)
-    return last.withColumn("cp_id", F.explode(F.sequence("ob", "oe"))).drop(B, E, "ob", "oe", "lo", "hi", "top")
+    return first.join(cp.select(F.col(E), F.col("cp_id").alias("oe")), E).drop("lo", "hi")
+
+
+def slice_rows(df: DataFrame, cp: DataFrame) -> DataFrame:
+    """One row a constant period in which a row is valid, with its cp_id."""
+    return ordinals(df, cp).withColumn("cp_id", F.explode(F.sequence("ob", "oe"))).drop(B, E, "ob", "oe")
+
+
+def periods_per_tree(dfs: list[DataFrame]) -> DataFrame:
+    """Constant periods of every tree on its own (rows with tree_key) -> tree_key, cp_id, vt_begin, vt_end.
+
+    A tree of n points has n - 1 periods, and no period is cut by the points of another tree.
+    """
+    points = None
+    for d in dfs:
+        p = d.select("tree_key", F.explode(F.array(B, E)).alias("t")).where((F.col("t") > instant(BOT)) & (F.col("t") < instant(EOT)))
+        points = p if points is None else points.unionByName(p)
+    w = Window.partitionBy("tree_key").orderBy("t")
+    rows = points.distinct().select("tree_key", (F.row_number().over(w) - 1).cast("long").alias("cp_id"), F.col("t").alias(B), F.lead("t").over(w).alias(E))
+    return rows.where(F.col(E).isNotNull())
+
+
+def slice_per_tree(df: DataFrame, cp: DataFrame) -> DataFrame:
+    """Rows whose endpoints are points of their tree -> one row a period of the tree, with its period."""
+    first = df.join(cp.select("tree_key", F.col(B), F.col("cp_id").alias("ob")), ["tree_key", B])
+    last = first.join(cp.select("tree_key", F.col(E), F.col("cp_id").alias("oe")), ["tree_key", E])
+    return last.withColumn("cp_id", F.explode(F.sequence("ob", "oe"))).drop(B, E, "ob", "oe").join(cp, ["tree_key", "cp_id"])
 
 
 def prefix_sums(deltas: DataFrame, columns: list[str]) -> DataFrame:
     """Deltas (t, columns...), one row a point -> vt_begin, vt_end and running sums, by buckets."""
-    bucket = deltas.withColumn("bucket", minute_of("t"))
+    bucket = settled(deltas).withColumn("bucket", minute_of("t"))
     per = bucket.groupBy("bucket").agg(F.min("t").alias("t0"), *[F.sum(c).alias(c) for c in columns])
     inside = Window.partitionBy("bucket").orderBy("t")
     out = bucket.join(_carried(per, columns), "bucket").select(

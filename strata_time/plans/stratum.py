@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, replace
-from datetime import datetime
+from datetime import datetime, timedelta
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -11,8 +11,8 @@ from pyspark.sql import functions as F
 from strata_time.functions.periods import B, E, clip_to_window, contains_instant
 from strata_time.model.period import BOT, EOT, Period, instant
 from strata_time.operators.coalesce import coalesce_timeline, coalesce_values
-from strata_time.operators.points import endpoints, fragment, hull, periods_between, settled, with_domain_ends
-from strata_time.plans.analyze import SlicingUnsupported, check_method, documents_of, fuse_let, names_of
+from strata_time.operators.points import endpoints, fragment, hull, periods_between, settled, slice_rows, with_domain_ends
+from strata_time.plans.analyze import SlicingUnsupported, Statistics, check_method, choose_method, documents_of, fuse_let, names_of
 from strata_time.plans.evaluate import Evaluator, Frame
 from strata_time.plans.parse import parse_query
 from strata_time.plans.syntax import Call, Doc, For, ModalQuery, Node, Path, inline, substitute
@@ -133,12 +133,56 @@ def fold_computed(tree: Node) -> Node:
     return replace(tree, **changed) if changed else tree
 
 
+def statistics(tree: Node, cat: Catalog, window: Period | None) -> Statistics:
+    """Approximate numbers of change points, of all stamped names and of those mentioned, in one pass, and the window's share."""
+    docs = [cat.document(d or _folded(c)) for d, c in ((c.name if c.computed is None else None, c) for c in tree.walk() if isinstance(c, Doc))]
+    docs = list({d.name: d for d in docs}.values())
+    rows = None
+    for d in docs:
+        named = mentioned_names(tree, d)
+        for n in d.stamped:
+            r = endpoints(d.tables[n] if window is None else clip_to_window(d.tables[n], window)).withColumn("named", F.lit(n in named))
+            rows = r if rows is None else rows.unionByName(r)
+    if rows is None:
+        return Statistics(0, 0)
+    got = rows.agg(F.approx_count_distinct("t").alias("n"), F.approx_count_distinct(F.when(F.col("named"), F.col("t"))).alias("m")).first()
+    if window is None:
+        return Statistics(got["n"], got["m"])
+    whole = _domain(docs, None, cat).first()
+    length = (window.end - window.begin) / max(whole["hi"] - whole["lo"], timedelta(microseconds=1))
+    return Statistics(got["n"], got["m"], min(1.0, length))
+
+
+def chosen_method(tree: Node, cat: Catalog, window: Period | None = None) -> tuple[str, str]:
+    """The method that the rules choose for these documents, and why."""
+    return choose_method(tree, statistics(tree, cat, window))
+
+
 def run_sequenced(tree: Node, cat: Catalog, window: Period | None = None, method: str = "inplace", coalesce: bool = True) -> DataFrame:
+    """The answer at every instant; method 'auto' asks the chooser."""
+    if method == "auto":
+        method, _ = chosen_method(tree, cat, window)
     tree = fold_computed(tree)
     run = slice_sequenced(tree, cat, window, method)
     return coalesced(run) if coalesce else run.rows.select(*run.value, B, E)
 
 
+def run_ordered(tree: Path, cat: Catalog, window: Period | None = None, order: str = "document", by: tuple[str, ...] = ()) -> DataFrame:
+    """The items of a path, constant period by constant period, in an order.
+
+    Periods are those of the items alone. Order 'document' is by tree, parent and place among
+    siblings; 'explicit' by the columns ``by`` and then as 'document'; 'any' does not sort. The sort
+    keys are columns of the answer, since rows of a table have no order of their own.
+    """
+    domain = settled(_domain([cat.document(d) for d in documents_of(tree, cat.default)], window, cat))
+    ev = Evaluator(cat, domain=domain, mentioned=names_of(tree))
+    items = settled(ev.items(tree, Frame(None)).df)
+    rows = slice_rows(items, cp := settled(periods_between(endpoints(items)))).join(cp, "cp_id")
+    place = ["i_tree", "i_parent", "i_pos", "i_node"]
+    rows = rows.select(B, E, *place, "i_name", "i_value")
+    return rows if order == "any" else rows.orderBy(B, *(by if order == "explicit" else ()), *place)
+
+
 def snapshot_catalog(cat: Catalog, t: Column | datetime | str) -> Catalog:
     """The documents as they are at one instant: what is valid then, over the whole time line."""
     at = instant(t) if isinstance(t, (str, datetime)) else t

@@ -148,6 +148,17 @@ def publish_apex(cat: Catalog, region_name: str | None = None) -> Document:
     return Document("apex" if region_name is None else f"region_{region_name}", tables, below, ("region", "nation", "customer", "segment", "order"), ("segment",))
 
 
+def documents_by_name(cat: Catalog, names: DataFrame) -> Document:
+    """The documents of regions whose names are rows (doc_name) known at run time only, as one.
+
+    Names are joined with the names of the trees; a tree keeps the key of its region.
+    """
+    whole = publish_apex(cat)
+    trees = cat.table("region").select(F.col("r_regionkey").alias("tree_key"), F.concat(F.lit("region_"), "r_name").alias("doc_name"))
+    wanted = trees.join(names.select("doc_name").distinct(), "doc_name").select("tree_key")
+    return Document("by_name", {n: t.join(wanted, "tree_key", "left_semi") for n, t in whole.tables.items()}, whole.below, whole.stamped, whole.attributes)
+
+
 def publish_siblings(cat: Catalog) -> Document:
     key = F.col("user_id")
     wrapper = F.when(key % 2 == 0, "a").otherwise("b")

@@ -328,6 +328,12 @@ def oracle_sql() -> dict[str, str]:
         "gold_is_not_current": "SELECT 'history' AS mode, TIMESTAMP '2001-09-19' vt_begin, TIMESTAMP '2002-03-19' vt_end, 0.0::DOUBLE val UNION ALL SELECT 'ever', NULL, NULL, 1.0",
         "cp_worked": "SELECT TIMESTAMP '2000-01-01' vt_begin, TIMESTAMP '2000-01-03' vt_end UNION ALL SELECT TIMESTAMP '2000-01-03', TIMESTAMP '2000-01-05'",
         "cp_incident_not_action": "SELECT 'maximal' AS \"method\", TIMESTAMP '2002-04-11' vt_begin, TIMESTAMP '2002-04-21' vt_end UNION ALL SELECT 'maximal', TIMESTAMP '2002-04-21', TIMESTAMP '2002-04-29' UNION ALL SELECT 'selected', TIMESTAMP '2002-04-11', TIMESTAMP '2002-04-29'",
+        "adjacent_equal_average": f"""{_avg_sql("(SELECT c_custkey, vt_begin, vt_end FROM tier WHERE tier = 'gold')")},
+          valid AS ({islands("(SELECT c_custkey, vt_begin, vt_end FROM tier WHERE tier = 'gold')", "c_custkey")}),
+          parts AS (SELECT greatest(v.vt_begin, i.vt_begin) vt_begin, least(v.vt_end, i.vt_end) vt_end FROM valid v JOIN incident i USING (c_custkey) WHERE v.vt_begin < i.vt_end AND i.vt_begin < v.vt_end),
+          q AS (SELECT vt_begin t FROM valid UNION SELECT vt_end FROM valid UNION SELECT vt_begin FROM parts UNION SELECT vt_end FROM parts),
+          gap AS (SELECT t, lead(t) OVER (ORDER BY t) e FROM q)
+          SELECT (SELECT count(*) FROM gap WHERE e IS NOT NULL AND EXISTS (SELECT 1 FROM valid v WHERE v.vt_begin <= t AND v.vt_end >= e)) n_before, (SELECT count(*) FROM ({line("rows_")})) n_after""",
         "tier_moves": f"""WITH {TIER}, l AS (SELECT *, CASE tier WHEN 'silver' THEN 1 WHEN 'gold' THEN 2 ELSE 3 END lv FROM tier),
           m AS (SELECT *, lag(tier) OVER w AS prev, lv - lag(lv) OVER w AS st FROM l WINDOW w AS (PARTITION BY c_custkey ORDER BY vt_begin))
           SELECT c_custkey, vt_begin, prev AS "before", tier, CASE WHEN st > 0 THEN 'up' ELSE 'down' END AS "move" FROM m WHERE st <> 0""",
