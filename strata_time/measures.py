@@ -146,10 +146,10 @@ def incident_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def auto_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The method that the rules choose for each workload, and why."""
+    """The method that the rules choose for each workload."""
     cat = publish.open_catalog(spark, sf_dir)
-    rows = [(n, *chosen_method(parse_query(workloads.TEXT[n]).body, cat, WINDOWS.get(n))) for n in CHOSEN]
-    return spark.createDataFrame(rows, "workload string, method string, reason string")
+    rows = [(n, chosen_method(parse_query(workloads.TEXT[n]).body, cat, WINDOWS.get(n))[0]) for n in CHOSEN]
+    return spark.createDataFrame(rows, "workload string, method string")
 
 
 def automatic(name: str) -> Callable[[SparkSession, str], DataFrame]:
@@ -252,6 +252,7 @@ def oracle_sql() -> dict[str, str]:
         "incident_sequences": f"""WITH {INCIDENT}, p AS (SELECT c_custkey, vt_begin t FROM incident UNION SELECT c_custkey, vt_end FROM incident), c AS (SELECT c_custkey, t, lead(t) OVER (PARTITION BY c_custkey ORDER BY t) e FROM p),
           x AS (SELECT c_custkey::BIGINT tree_key, c.t vt_begin, c.e vt_end, string_agg(o_orderkey::VARCHAR, ' ' ORDER BY o_orderkey) items FROM c JOIN incident i USING (c_custkey) WHERE c.e IS NOT NULL AND i.vt_begin <= c.t AND i.vt_end >= c.e GROUP BY ALL)
           """ + workloads.islands("x", "tree_key, items"),
+        "auto_choice": "SELECT * FROM (VALUES ('history_gold_avg', 'idiomatic'), ('history_gold_avg_window', 'idiomatic'), ('adv_uniform_wildcard', 'maximal'), ('adv_apex', 'selected'), ('adv_second_child', 'copying'), ('adv_second_child_ancestor', 'inplace'), ('adv_all_children', 'idiomatic'), ('computed_doc_name', 'idiomatic')) v(workload, \"method\")",
         "history_gold_avg_window__auto": base["history_gold_avg_window__s2"],
         "adv_apex__auto": base["adv_apex__s2"],
         **dict.fromkeys(("computed_doc_names__s4", "computed_doc_names__s5"), "SELECT 'region_' || r_name AS doc_name, 'r:' || n_regionkey || '/n:' || n_nationkey || '/c:' || c_custkey || '/o:' || o_orderkey AS node_id, o_orderdate vt_begin, o_orderdate + INTERVAL 1 DAY vt_end FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey WHERE r_name LIKE 'A%'"),
