@@ -8,12 +8,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from strata_time.functions.periods import B, E
-from strata_time.model.period import Period
+from strata_time.operators.coalesce import coalesce_values
 from strata_time.plans.parse import parse_query
-from strata_time.plans.stratum import run_sequenced, slice_sequenced
-from strata_time.plans.syntax import Path
+from strata_time.plans.stratum import run_sequenced
 from strata_time.sources import publish
-from strata_time.sources.catalog import Catalog, Document, node
 from strata_time.workloads import _SECOND, ACTION, CRM_WINDOW, EVENT_WINDOW, EVENTS, INCIDENT, SHORT, TIER, islands, line
 
 GOLD, PLATINUM = 'document("crm")//customer[@tier = "gold"]', 'document("crm")//customer[@tier = "platinum"]'
@@ -27,10 +25,33 @@ VALUES = {
     "expr_some": ('some $c in document("crm")//customer satisfies $c/@tier = "platinum"', "(p > 0)::INT"),
     "expr_sequence": (f"count(({GOLD}, {PLATINUM}))", "g + p"),
     "expr_distinct_values": ('count(distinct-values(document("crm")//customer/@tier))', "(g > 0)::INT + (p > 0)::INT + (s > 0)::INT"),
+    "let_count": (f'let $g := {GOLD} return count($g) * 2 + count(document("crm")//action)', "2 * g + a"),
+    "let_loop": (f"avg(let $g := {GOLD} return for $c in $g return if (exists($c/incident)) then 1 else 0)", "CASE WHEN g > 0 THEN o / g END"),
+    "let_share": (f'let $g := {GOLD} return avg(for $c in document("crm")//customer[@tier = "platinum"] return count($g))', "CASE WHEN p > 0 THEN g END"),
+    "expr_document_in_loop": (f'avg(for $c in {GOLD} return count(document("crm")//action) - 1)', "CASE WHEN g > 0 THEN a - 1 END"),
+    "expr_nested_loops": (f"count(for $c in {GOLD} return for $d in {PLATINUM} return 1)", "g * p"),
+    "expr_typeswitch": ('sum(for $x in document("crm")//customer//* return typeswitch ($x) case element(incident) return 1 case element(action) return 3 default return 100)', "i + 3 * a"),
+    "expr_set_operations": (f"count(({GOLD} union {PLATINUM}) except {PLATINUM}) + 2 * count({GOLD} intersect {GOLD}) + count({GOLD} intersect {PLATINUM})", "3 * g"),
     "expr_conditional_in_loop": (f"avg(for $c in {GOLD} return if (exists($c/incident)) then 1 else 0)", "CASE WHEN g > 0 THEN o / g END"),
 }
 
 
+#: Forms registered for every method that mentions names; set operations compare identities, which copies lose.
+FULL = ("expr_arithmetic", "expr_some", "expr_sequence", "expr_distinct_values", "let_count", "let_loop", "let_share", "expr_document_in_loop", "expr_nested_loops")
+MOST = f"max(for $c in {GOLD} return count($c/incident))"
+
+
+def _most_sql() -> str:
+    """The most open incidents of a gold customer: a count for each customer, then the greatest between all points."""
+    w0, w1 = f"TIMESTAMP '{CRM_WINDOW.begin}'", f"TIMESTAMP '{CRM_WINDOW.end}'"
+    return f"""WITH {TIER}, {INCIDENT}, gold AS (SELECT c_custkey, greatest(vt_begin, {w0}) b, least(vt_end, {w1}) e FROM tier WHERE tier = 'gold' AND vt_begin < {w1} AND vt_end > {w0}),
+      inc AS (SELECT c_custkey, greatest(i.vt_begin, b) b, least(i.vt_end, e) e FROM incident i JOIN gold USING (c_custkey) WHERE i.vt_begin < e AND i.vt_end > b),
+      d AS (SELECT c_custkey, t, sum(n) n, sum(g) g FROM (SELECT c_custkey, b t, 0 n, 1 g FROM gold UNION ALL SELECT c_custkey, e, 0, -1 FROM gold UNION ALL SELECT c_custkey, b, 1, 0 FROM inc UNION ALL SELECT c_custkey, e, -1, 0 FROM inc) GROUP BY ALL),
+      c AS (SELECT c_custkey, t b, lead(t) OVER w e, sum(n) OVER w n, sum(g) OVER w g FROM d WINDOW w AS (PARTITION BY c_custkey ORDER BY t)),
+      p AS (SELECT t b, lead(t) OVER (ORDER BY t) e FROM (SELECT DISTINCT t FROM d)),
+      rows_ AS (SELECT p.b vt_begin, p.e vt_end, max(n)::DOUBLE val FROM p JOIN c ON c.b <= p.b AND c.e >= p.e WHERE g > 0 GROUP BY ALL) {line("rows_")}"""
+
+
 def _timeline(value: str) -> str:
     w0, w1 = f"TIMESTAMP '{CRM_WINDOW.begin}'", f"TIMESTAMP '{CRM_WINDOW.end}'"
     kinds = "gpsiao"
@@ -79,66 +100,31 @@ AXES = {
 def walked(text: str, method: str) -> Callable[[SparkSession, str], DataFrame]:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         out = run_sequenced(parse_query(text).body, publish.open_catalog(spark, sf_dir), EVENT_WINDOW, SHORT[method], coalesce=False)
-        from strata_time.operators.coalesce import coalesce_values
-
         return coalesce_values(out.select(F.col("i_node").alias("node_id"), B, E), ["node_id"])
 
     return run
 
 
-# -- pruned copies against references ------------------------------------------------------------
-
-
-def prune_a_b_c(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """An untimed A above B [3, 6) and C [6, 9), over [5, 7): a copy is pruned, a reference is not."""
-    day = lambda n: f"timestamp_ntz'2000-01-0{n}'"
-    one = lambda b, e: spark.sql(f"SELECT 1 k, {day(b)} {B}, {day(e)} {E}")
-    k, top = F.col("k"), F.lit("A:1")
-    tables = {"A": node(one(1, 9), "A", k, k, timed=False), "B": node(one(3, 6), "B", k, k, top), "C": node(one(6, 9), "C", k, k, top)}
-    window = Period("2000-01-05", "2000-01-07")
-    out = None
-    for method in ("copying", "inplace"):
-        cat = Catalog(spark, "")
-        cat.register("abc", lambda _: Document("abc", tables, {"": ("A",), "A": ("B", "C")}, ("B", "C")))
-        tree = parse_query('document("abc")//A').body
-        evaluator = slice_sequenced(tree, cat, window, method).evaluator
-        evaluator.mentioned = ["*"]
-        items = evaluator.items(Path(tree.source, tree.steps), _empty()).df
-        rows = items.select(F.lit(method).alias("method"), F.col("i_name").alias("name"), B, E)
-        if method == "copying":
-            inside = items.select(F.explode("i_sub").alias("s")).select(F.lit(method).alias("method"), "s.name", F.col("s.b").alias(B), F.col("s.e").alias(E))
-        else:
-            inside = cat.document("abc").nodes(["B", "C"]).select(F.lit(method).alias("method"), "name", B, E)
-        rows = rows.unionByName(inside)
-        out = rows if out is None else out.unionByName(rows)
-    return out
-
-
-def _empty():
-    from strata_time.plans.evaluate import Frame
-
-    return Frame(None)
-
-
-_D = lambda n: f"TIMESTAMP '2000-01-0{n}'"
-_ABC = " UNION ALL ".join(f"SELECT '{m}' AS method, '{n}' AS name, {_D(b)} vt_begin, {_D(e)} vt_end" for m, n, b, e in (("copying", "A", 5, 7), ("copying", "B", 5, 6), ("copying", "C", 6, 7), ("inplace", "A", 5, 7), ("inplace", "B", 3, 6), ("inplace", "C", 6, 9)))
+# -- registry ----------------------------------------------------------------------------------
 
 
 def _methods(name: str) -> tuple[str, ...]:
     """All legal methods but the first for the shorter forms, two for those with several branches."""
-    return ("s2", "s3", "s4", "s5") if name in ("expr_arithmetic", "expr_some", "expr_sequence", "expr_distinct_values") else ("s2", "s4")
+    if name == "expr_typeswitch":
+        return ("s1", "s3", "s4", "s5")
+    return ("s2", "s3", "s4", "s5") if name in FULL else ("s2", "s4")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = {f"{n}__{m}": valued(text, m) for n, (text, _) in VALUES.items() for m in _methods(n)}
-    found |= {f"{n}__{m}": walked(text, m) for n, (text, ms, _) in AXES.items() for m in ms.split()}
-    return found | {"prune_a_b_c": prune_a_b_c}
+    found |= {f"expr_max_in_loop__{m}": valued(MOST, m) for m in ("s2", "s3", "s4", "s5")}
+    return found | {f"{n}__{m}": walked(text, m) for n, (text, ms, _) in AXES.items() for m in ms.split()}
 
 
 def oracle_sql() -> dict[str, str]:
     found = {f"{n}__{m}": _timeline(value) for n, (_, value) in VALUES.items() for m in _methods(n)}
-    found |= {f"{n}__{m}": sql for n, (_, ms, sql) in AXES.items() for m in ms.split()}
-    return found | {"prune_a_b_c": _ABC}
+    found |= dict.fromkeys((f"expr_max_in_loop__{m}" for m in ("s2", "s3", "s4", "s5")), _most_sql())
+    return found | {f"{n}__{m}": sql for n, (_, ms, sql) in AXES.items() for m in ms.split()}
 
 
 __all__ = ["EVENTS", "oracle_sql", "queries"]

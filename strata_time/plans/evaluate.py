@@ -26,10 +26,10 @@ from pyspark.sql import functions as F
 from strata_time.functions.periods import B, E
 from strata_time.model.period import Period, instant
 from strata_time.operators.coalesce import coalesce_values
-from strata_time.operators.joins import interval_join
-from strata_time.operators.points import keyed_sweep, prefix_sums, settled, slice_rows
+from strata_time.operators.joins import interval_join, seq_setop
+from strata_time.operators.points import endpoints, keyed_sweep, periods_between, prefix_sums, settled, slice_rows, with_domain_ends
 from strata_time.plans.analyze import SlicingUnsupported, names_of
-from strata_time.plans.syntax import Arith, Call, Compare, Doc, For, Here, If, Let, Literal, Logic, Node, Path, Quantified, Step, Var
+from strata_time.plans.syntax import Arith, Call, Compare, Doc, For, Here, If, Let, Literal, Logic, Node, Path, Quantified, SetOp, Step, Typeswitch, Var, free_variables
 from strata_time.sources.catalog import NODE, Catalog, Document
 
 ITEM = ("tree", "node", "parent", "name", "value", "pos")
@@ -40,6 +40,7 @@ class Frame:
     df: DataFrame | None  # None: the single empty iteration
     keys: list[str] = field(default_factory=list)
     vars: dict[str, tuple[Document, list[str]]] = field(default_factory=dict)  # variable -> document, element names
+    seqs: dict[str, tuple[Items, list[str]]] = field(default_factory=dict)  # variable of a let -> its items, and the keys they have
 
 
 @dataclass
@@ -116,6 +117,22 @@ class Evaluator:
         found = self.path(p, frame)
         return replace(found, df=self._numbered(found.df))
 
+    def nodes(self, tree: Node, frame: Frame) -> Items:
+        """A path, or a set operation on paths into one document, with the time of all items."""
+        if isinstance(tree, Path):
+            return self.items(tree, frame)
+        if not isinstance(tree, SetOp):
+            raise SlicingUnsupported("a sequence of nodes is a path or a set operation")
+        left, right = self.nodes(tree.left, frame), self.nodes(tree.right, frame)
+        if left.doc is not right.doc:
+            raise SlicingUnsupported("set operations take nodes of one document")
+        a, b = left.df, right.df.select(*left.df.columns)
+        if self.sliced:
+            df = {"union": lambda: a.unionByName(b).distinct(), "intersect": lambda: a.intersect(b), "except": lambda: a.subtract(b)}[tree.op]()
+        else:
+            df = seq_setop(a, b, [c for c in a.columns if c not in self.time], tree.op)
+        return Items(df, left.doc, list(dict.fromkeys(left.names + right.names)))
+
     def _document(self, d: Doc) -> Document:
         if d.computed is not None:
             if not isinstance(d.computed, Literal):
@@ -127,7 +144,7 @@ class Evaluator:
         steps = list(p.steps)
         if isinstance(p.source, Doc):
             if frame.keys:
-                raise SlicingUnsupported("a document inside a loop must be bound outside of it")
+                return self._everywhere(p, frame)
             doc = self._document(p.source)
             first, steps = steps[0], steps[1:]
             names = [n for n in (doc.descendants("") if first.axis == "descendant" else doc.children("")) if first.test in ("*", n)]
@@ -138,6 +155,12 @@ class Evaluator:
             if self.copying:
                 items = self._with_copies(items)
             items = self._predicates(items, first, frame)
+        elif isinstance(p.source, Var) and p.source.name in frame.seqs:
+            items, keys = frame.seqs[p.source.name]
+            if frame.keys != keys:  # within a loop: the items of the piece that an iteration lies in
+                right = items.df.select(*[F.col(k).alias("q_" + k) for k in keys], *[c for c in items.df.columns if c.startswith("i_")], B, E)
+                on = reduce(lambda a, b: a & b, [frame.df[k] == F.col("q_" + k) for k in keys])
+                items = replace(items, df=self._meet(frame.df, right, on).drop(*["q_" + k for k in keys]))
         elif isinstance(p.source, Var):
             doc, names = frame.vars[p.source.name]
             v = p.source.name
@@ -154,6 +177,16 @@ class Evaluator:
             items = self._predicates(self._chain(items, run) if len(run) > 1 else self._step(items, run[0]), run[-1], frame)
         return items
 
+    def _everywhere(self, p: Path, frame: Frame) -> Items:
+        """A document's items in every iteration that is valid together with them."""
+        if free_variables(p):
+            raise SlicingUnsupported("tests of a document inside a loop must not use the loop's variables")
+        alone = self.items(p, Frame(None))
+        if self.sliced:
+            return replace(alone, df=frame.df.join(alone.df, "cp_id"))
+        df = interval_join(frame.df, alone.df)
+        return replace(alone, df=df.withColumn("i_sub", self._pruned(F.col("i_sub"))) if alone.sub else df)
+
     def _stretch(self, steps: list[Step]) -> list[Step]:
         """The first steps up to one with predicates, as long as all go to named children."""
         run: list[Step] = []
@@ -342,17 +375,52 @@ class Evaluator:
 
     def bind(self, f: For, frame: Frame) -> Frame:
         """The frame of a loop body: one iteration for each item and stretch of validity."""
-        seq = f.seq if isinstance(f.seq, Path) else None
-        if seq is None:
-            raise SlicingUnsupported("a loop runs over a path")
-        items = self.path(seq, frame)
+        items = self.path(f.seq, frame) if isinstance(f.seq, Path) else self.nodes(f.seq, frame)
         if f.where is not None:
             items = self._where(items, f, frame)
         items = replace(items, df=self._numbered(items.df))
         v = f.var
         columns = [F.col(f"i_{c}").alias(f"v_{v}_{c}") for c in ITEM] + ([F.col("i_sub").alias(f"v_{v}_sub")] if items.sub else [])
         keep = [c for c in items.df.columns if not c.startswith("i_")]
-        return Frame(items.df.select(*keep, *columns), [*frame.keys, f"v_{v}_node"], frame.vars | {v: (items.doc, items.names)})
+        return Frame(items.df.select(*keep, *columns), [*frame.keys, f"v_{v}_node"], frame.vars | {v: (items.doc, items.names)}, frame.seqs)
+
+    def _cuts(self, tree: Node) -> bool:
+        """Whether a let is cut on its items; whole slices are constant already, and numbers are put in place."""
+        return isinstance(tree, Let) and not self.sliced and isinstance(tree.seq, (Path, SetOp))
+
+    def bound(self, tree: Let, frame: Frame) -> Frame:
+        """The iterations cut at the periods of a let's items: in each piece the variable is one constant sequence."""
+        cut, keys = f"let{len(frame.keys)}_{tree.var}", frame.keys
+        items = self.nodes(tree.seq, frame)
+        if not keys:
+            rows = settled(items.df)
+            cp = settled(periods_between(with_domain_ends(endpoints(rows), self.domain)))
+            pieces = cp.withColumnRenamed("cp_id", cut)
+            df = slice_rows(rows, cp).withColumnRenamed("cp_id", cut).join(pieces, cut)
+        else:
+            ends = lambda x: x.select(*keys, F.explode(F.array(B, E)).alias("p_b"))
+            points = ends(frame.df).unionByName(ends(items.df)).distinct()
+            line = points.withColumn("p_e", F.lead("p_b").over(Window.partitionBy(*keys).orderBy("p_b"))).where(F.col("p_e").isNotNull())
+
+            def within(x: DataFrame) -> DataFrame:
+                met = x.join(line, keys).where((F.col(B) <= F.col("p_b")) & (F.col(E) >= F.col("p_e")))
+                return met.withColumn(B, F.col("p_b")).withColumn(E, F.col("p_e")).withColumn(cut, F.col("p_b")).drop("p_b", "p_e")
+
+            pieces, df = within(frame.df), within(items.df)
+        self.counts["let cuts"] = self.counts.get("let cuts", 0) + 1
+        if items.sub:
+            df = df.withColumn("i_sub", self._pruned(F.col("i_sub")))
+        return Frame(pieces, [*keys, cut], frame.vars, frame.seqs | {tree.var: (replace(items, df=df), [*keys, cut])})
+
+    def _constant(self, tree: Node, frame: Frame) -> bool:
+        """Whether an expression reads documents alone, so that it is the same in every iteration."""
+        return bool(frame.keys) and any(isinstance(n, Doc) for n in tree.walk()) and not free_variables(tree) and not (isinstance(tree, Path) and isinstance(tree.source, Here))
+
+    def _spread(self, line: DataFrame, frame: Frame) -> DataFrame:
+        """One time line for all iterations, within the time of each."""
+        if self.sliced:
+            return frame.df.select(*frame.keys, "cp_id").join(line, "cp_id").select(*frame.keys, "val", "cp_id")
+        return interval_join(frame.df.select(*frame.keys, B, E), settled(line)).select(*frame.keys, "val", B, E)
 
     def _where(self, items: Items, f: For, frame: Frame) -> Items:
         return self._holding(items, _relative(f.where, f.var), frame)
@@ -361,10 +429,13 @@ class Evaluator:
         """A sequence of numbers within the frame -> rows (keys, val, time), and the frame's keys."""
         if isinstance(tree, For):
             inner = self.bind(tree, frame)
-            out, _ = self.single(tree.result, inner)
-            return out, inner.keys
-        if isinstance(tree, Path):
-            items = self.items(tree, frame)
+            return self.values(tree.result, inner)
+        if self._cuts(tree):
+            return self.values(tree.result, self.bound(tree, frame))
+        if isinstance(tree, Let):
+            return self.values(_let_in(tree), frame)
+        if isinstance(tree, (Path, SetOp)):
+            items = self.nodes(tree, frame)
             return items.df.select(*frame.keys, F.col("i_value").try_cast("double").alias("val"), *self.time), frame.keys
         if isinstance(tree, Call) and tree.name == "sequence":
             parts = [self.values(a, frame)[0].select(*frame.keys, F.col("val").cast("double").alias("val"), *self.time) for a in tree.args]
@@ -396,6 +467,8 @@ class Evaluator:
 
     def truth(self, tree: Node, frame: Frame) -> DataFrame:
         """A test -> rows (keys, val, time) over all the time of every iteration."""
+        if self._constant(tree, frame):
+            return self._spread(self.truth(tree, Frame(None)), frame)
         if isinstance(tree, Logic):
             both = self._aligned(self.truth(tree.left, frame), self.truth(tree.right, frame), frame.keys)
             val, other = F.col("val"), F.col("other")
@@ -413,8 +486,8 @@ class Evaluator:
             return self._aggregate("exists", self._compared(tree, frame).withColumn("val", F.lit(1)).select(*frame.keys, "val", *self.time), frame)
         if isinstance(tree, Call) and tree.name == "exists":
             tree = tree.args[0]
-        if isinstance(tree, Path):
-            return self._aggregate("exists", self.items(tree, frame).df.select(*frame.keys, F.lit(1).alias("val"), *self.time), frame)
+        if isinstance(tree, (Path, SetOp)):
+            return self._aggregate("exists", self.nodes(tree, frame).df.select(*frame.keys, F.lit(1).alias("val"), *self.time), frame)
         raise SlicingUnsupported(f"no test {type(tree).__name__} {getattr(tree, 'name', '')}")
 
     def _compared(self, tree: Compare, frame: Frame) -> DataFrame:
@@ -432,8 +505,14 @@ class Evaluator:
 
     def single(self, tree: Node, frame: Frame) -> tuple[DataFrame, list[str]]:
         """An expression of one value an iteration -> rows (keys, val, time)."""
+        if self._constant(tree, frame):
+            return self._spread(self.single(tree, Frame(None))[0], frame), frame.keys
+        if self._cuts(tree):
+            return self.single(tree.result, self.bound(tree, frame))[0].select(*frame.keys, "val", *self.time), frame.keys
         if isinstance(tree, Let):
             return self.single(_let_in(tree), frame)
+        if isinstance(tree, Typeswitch):
+            return self._switched(tree, frame), frame.keys
         if isinstance(tree, Literal):
             return self._base(frame).withColumn("val", F.lit(tree.value)).select(*frame.keys, "val", *self.time), frame.keys
         if isinstance(tree, (Compare, Logic, Quantified)) or isinstance(tree, Call) and tree.name == "not":
@@ -457,8 +536,8 @@ class Evaluator:
             column = F.col("i_name") if tree.name == "name" else F.col("i_value")
             return items.df.select(*frame.keys, (column.try_cast("double") if tree.name == "number" else column).alias("val"), *self.time), frame.keys
         if isinstance(tree, Call) and tree.name in ("count", "sum", "avg", "empty", "exists"):
-            if tree.name == "count" and isinstance(tree.args[0], Path):
-                parts = self.items(tree.args[0], frame).df.select(*frame.keys, F.lit(1).alias("val"), *self.time)
+            if tree.name == "count" and isinstance(tree.args[0], (Path, SetOp)):
+                parts = self.nodes(tree.args[0], frame).df.select(*frame.keys, F.lit(1).alias("val"), *self.time)
             elif tree.name == "count" and isinstance(tree.args[0], Call) and tree.args[0].name == "sequence":
                 each = [self.items(a, frame).df if isinstance(a, Path) else self.values(a, frame)[0] for a in tree.args[0].args]
                 parts = reduce(DataFrame.unionByName, [x.select(*frame.keys, F.lit(1).alias("val"), *self.time) for x in each])
@@ -472,6 +551,20 @@ class Evaluator:
             return self._extreme(tree.name, parts, frame.keys), frame.keys
         raise SlicingUnsupported(f"no single value for {type(tree).__name__} {getattr(tree, 'name', '')}")
 
+    def _switched(self, tree: Typeswitch, frame: Frame) -> DataFrame:
+        """Each iteration by the branch that its item's name chooses."""
+        v = tree.operand.source.name if isinstance(tree.operand, Path) and isinstance(tree.operand.source, Var) and not tree.operand.steps else None
+        if v not in frame.vars:
+            raise SlicingUnsupported("typeswitch takes the variable of a loop")
+        doc, names = frame.vars[v]
+        column, parts = F.col(f"v_{v}_name"), []
+        first = {c.name: c.result for c in reversed(tree.cases)}  # of equal names the first counts
+        for name, branch in [*first.items(), (None, tree.other)]:
+            mine = [n for n in names if (n == name if name else n not in first)]
+            chosen = replace(frame, df=frame.df.where(column.isin(*mine) if mine else F.lit(False)), vars=frame.vars | {v: (doc, mine)})
+            parts.append(self.single(branch, chosen)[0].select(*frame.keys, F.col("val").cast("double").alias("val"), *self.time))
+        return reduce(DataFrame.unionByName, parts)
+
     def _aggregate(self, name: str, parts: DataFrame, frame: Frame) -> DataFrame:
         keys, zero = frame.keys, name in ("count", "empty", "exists", "sum")
         self.counts["cuts"] = self.counts.get("cuts", 0) + 1
@@ -505,7 +598,9 @@ class Evaluator:
         if self.sliced:
             return parts.groupBy(*keys, "cp_id").agg(agg.alias("val"))
         if not keys:
-            raise SlicingUnsupported("min and max over the whole corpus take slices")
+            parts = settled(parts)
+            cp = settled(periods_between(endpoints(parts)))
+            return slice_rows(parts, cp).groupBy("cp_id").agg(agg.alias("val")).join(cp, "cp_id").select("val", B, E)
         points = parts.select(*keys, F.explode(F.array(B, E)).alias("p_b")).distinct()
         pieces = points.withColumn("p_e", F.lead("p_b").over(Window.partitionBy(*keys).orderBy("p_b"))).where(F.col("p_e").isNotNull())
         cut = parts.join(pieces, keys).where((F.col(B) <= F.col("p_b")) & (F.col(E) >= F.col("p_e")))

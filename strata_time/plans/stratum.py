@@ -15,7 +15,7 @@ from strata_time.operators.points import endpoints, fragment, hull, periods_betw
 from strata_time.plans.analyze import SlicingUnsupported, Statistics, check_method, choose_method, documents_of, fuse_let, names_of
 from strata_time.plans.evaluate import Evaluator, Frame
 from strata_time.plans.parse import parse_query
-from strata_time.plans.syntax import Call, Doc, For, ModalQuery, Node, Path, inline, substitute
+from strata_time.plans.syntax import Call, Doc, For, ModalQuery, Node, Path, SetOp, inline, substitute
 from strata_time.sources.catalog import Catalog, Document
 
 
@@ -78,8 +78,8 @@ def slice_sequenced(tree: Node, cat: Catalog, window: Period | None = None, meth
         if method == "idiomatic":
             tree = fuse_let(tree)
     frame = Frame(None)
-    if isinstance(tree, Path):
-        items = ev.items(tree, frame)
+    if isinstance(tree, (Path, SetOp)):
+        items = ev.nodes(tree, frame)
         value = ["i_node", "i_name", "i_value"]
         rows, single = items.df.select(*value, "i_pos", *ev.time), False
     elif isinstance(tree, For):
@@ -204,8 +204,8 @@ def run_current(tree: Node, cat: Catalog, now: datetime | str | None = None) ->
     snap = snapshot_catalog(cat, at)
     one = cat.spark.range(1).select(F.lit(0).cast("long").alias("cp_id"), instant(BOT).alias(B), instant(EOT).alias(E))
     ev = Evaluator(snap, cp=one)
-    if isinstance(tree, Path):
-        return ev.items(tree, Frame(None)).df.select("i_node", "i_name", "i_value")
+    if isinstance(tree, (Path, SetOp)):
+        return ev.nodes(tree, Frame(None)).df.select("i_node", "i_name", "i_value")
     if isinstance(tree, For):
         inner = ev.bind(tree, Frame(None))
         out, _ = ev.single(tree.result, inner)

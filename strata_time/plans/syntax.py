@@ -121,6 +121,30 @@ class If(Node):
     other: Node
 
 
+@dataclass(frozen=True)
+class Case(Node):
+    name: str
+    result: Node
+
+
+@dataclass(frozen=True)
+class Typeswitch(Node):
+    """Branches by the element name of a variable's item."""
+
+    operand: Node
+    cases: tuple[Case, ...]
+    other: Node
+
+
+@dataclass(frozen=True)
+class SetOp(Node):
+    """Sets of nodes, told apart by identity."""
+
+    op: str  # union intersect except
+    left: Node
+    right: Node
+
+
 @dataclass(frozen=True)
 class Arith(Node):
     op: str  # + - * div mod
@@ -187,6 +211,16 @@ def substitute(tree: Node, bound: dict[str, Node]) -> Node:
     return replace(tree, **changed) if changed else tree
 
 
+def free_variables(tree: Node) -> set[str]:
+    """Variables that an expression takes from around it."""
+    if isinstance(tree, Var):
+        return {tree.name}
+    if isinstance(tree, (For, Let, Quantified)):
+        inside = {v for p in tree.parts() if p is not tree.seq for v in free_variables(p)}
+        return free_variables(tree.seq) | inside - {tree.var}
+    return {v for p in tree.parts() for v in free_variables(p)}
+
+
 def inline(tree: Node, functions: tuple[Function, ...], depth: int = 16) -> Node:
     """User-defined functions expanded at their calls; the time of the call site goes along."""
     named = {f.name: f for f in functions}
