@@ -391,22 +391,24 @@ class Evaluator:
     def bound(self, tree: Let, frame: Frame) -> Frame:
         """The iterations cut at the periods of a let's items: in each piece the variable is one constant sequence."""
         cut, keys = f"let{len(frame.keys)}_{tree.var}", frame.keys
+        # Iterations and items are read for the points and for the pieces, and lets nest: each is worked out once.
+        frame = replace(frame, df=settled(frame.df)) if keys else frame
         items = self.nodes(tree.seq, frame)
+        rows = settled(items.df)
         if not keys:
-            rows = settled(items.df)
             cp = settled(periods_between(with_domain_ends(endpoints(rows), self.domain)))
             pieces = cp.withColumnRenamed("cp_id", cut)
             df = slice_rows(rows, cp).withColumnRenamed("cp_id", cut).join(pieces, cut)
         else:
             ends = lambda x: x.select(*keys, F.explode(F.array(B, E)).alias("p_b"))
-            points = ends(frame.df).unionByName(ends(items.df)).distinct()
+            points = ends(frame.df).unionByName(ends(rows)).distinct()
             line = points.withColumn("p_e", F.lead("p_b").over(Window.partitionBy(*keys).orderBy("p_b"))).where(F.col("p_e").isNotNull())
 
             def within(x: DataFrame) -> DataFrame:
                 met = x.join(line, keys).where((F.col(B) <= F.col("p_b")) & (F.col(E) >= F.col("p_e")))
                 return met.withColumn(B, F.col("p_b")).withColumn(E, F.col("p_e")).withColumn(cut, F.col("p_b")).drop("p_b", "p_e")
 
-            pieces, df = within(frame.df), within(items.df)
+            pieces, df = settled(within(frame.df)), settled(within(rows))
         self.counts["let cuts"] = self.counts.get("let cuts", 0) + 1
         if items.sub:
             df = df.withColumn("i_sub", self._pruned(F.col("i_sub")))
