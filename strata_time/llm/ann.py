@@ -3,12 +3,15 @@ residuals, asymmetric distance tables, exact reranking.
 
 Equal vectors are one entry that lists its smallest ids, since no answer needs more than k + 1
 of them; large groups of copies thus cost one comparison. Entries belong to the coarse centroid
-nearest to them, and their residual is stored as one byte per subspace. A query visits the lists
-whose centroids have the largest inner product with it, and at least so many that they hold
-enough entries. Lists are dealt into shards; shards, and the queries that visit them, are cut
-into blocks by hash, so that a task holds a bounded number of entries and queries however large
-a list is. In a task a query's table gives all its entries an estimate; the best estimates are
-reranked by exact inner products in double precision.
+nearest to them, and their residual is stored as one byte per subspace, with the length of what
+that leaves out. Lists are dealt into shards; shards and queries are cut into blocks by hash, so
+that a task holds a bounded number of entries and queries however large a list is. In a task a
+query first visits the lists whose centroids have the largest inner product with it: its table
+gives their entries an estimate, and the best estimates are reranked by exact inner products in
+double precision. The worst of those kept is the mark to beat. No inner product exceeds that of the
+centroid plus the query's length times the list's radius, nor the estimate plus the query's length
+times what the entry's code leaves out, so that lists and entries whose bound lies below the mark are
+left out, and all others are visited and reranked. Nothing near is missed, whatever the vectors.
 
 Centroids and codebooks are fitted on at most ``sample`` entries, drawn by hash; all entries are
 indexed. The model's size depends on its parameters alone, and travels in the closure.
@@ -34,12 +37,12 @@ from strata_time.llm.learning import kmeans
 
 @dataclass(frozen=True)
 class Search:
-    """probed: share of the lists that a query visits. rerank: estimates reranked per task."""
+    """probed: share of a task's lists that a query visits first. rerank: estimates reranked first, before the mark is known."""
 
     k: int = 20
     sample: int = 20_000
-    probed: float = 0.75
-    rerank: int = 200
+    probed: float = 0.25
+    rerank: int = 64
     subspaces: int = 16
     codes: int = 256
     least_lists: int = 8
@@ -58,13 +61,14 @@ class Index:
     def padded(self, x: np.ndarray) -> np.ndarray:
         return np.pad(x, ((0, 0), (0, self.width - x.shape[1])))
 
-    def assign(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Lists and codes of vectors."""
+    def assign(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Lists and codes of vectors, their distances from the centroid and from what the code stands for."""
         x = self.padded(x)
         near = ((self.centroids**2).sum(1)[None] - 2 * x @ self.centroids.T).argmin(1)
         rest = (x - self.centroids[near]).reshape(len(x), len(self.books), -1)
         codes = [((b**2).sum(1)[None] - 2 * rest[:, m] @ b.T).argmin(1) for m, b in enumerate(self.books)]
-        return near, np.stack(codes, 1).astype(np.uint8)
+        left = np.stack([rest[:, m] - b[codes[m]] for m, b in enumerate(self.books)], 1)
+        return near, np.stack(codes, 1).astype(np.uint8), np.sqrt((rest**2).sum((1, 2))), np.sqrt((left**2).sum((1, 2)))
 
     def tables(self, q: np.ndarray) -> np.ndarray:
         """query, subspace, code -> inner product."""
@@ -116,66 +120,66 @@ def search(rows: DataFrame, is_query: Column, s: Search = Search()) -> DataFrame
     def assigned(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             if len(b):
-                near, codes = index.assign(_vectors(b["embedding"]))
-                yield pd.DataFrame({"vkey": b["vkey"].values, "first": b["first"].values, "embedding": b["embedding"].values, "list": near, "code": [c.tobytes() for c in codes]})
+                near, codes, away, left = index.assign(_vectors(b["embedding"]))
+                yield pd.DataFrame({"vkey": b["vkey"].values, "first": b["first"].values, "embedding": b["embedding"].values, "list": near, "code": [c.tobytes() for c in codes], "away": away, "left": left})
 
-    held = durable(entries.mapInPandas(assigned, "vkey string, first long, embedding array<float>, list int, code binary"))
+    held = durable(entries.mapInPandas(assigned, "vkey string, first long, embedding array<float>, list int, code binary, away double, left double"))
     sizes = np.zeros(lists, np.int64)
     for r in held.groupBy("list").count().collect():
         sizes[r["list"]] = r["count"]
     blocks = [max(1, -(-int(sizes[i::shards].sum()) // s.entries)) for i in range(shards)]
-    visits = max(1, round(s.probed * lists))
-
-    def visited(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            if not len(b):
-                continue
-            order = np.argsort(-(index.padded(_vectors(b["embedding"])) @ index.centroids.T), axis=1)
-            held_so_far = np.cumsum(sizes[order], 1)
-            out = []
-            for key, vector, best, total in zip(b["vkey"], b["embedding"], order, held_so_far, strict=True):
-                chosen = best[: max(visits, int(np.searchsorted(total, 8 * (s.k + 1))) + 1)]
-                chosen = chosen[sizes[chosen] > 0]
-                out += [(key, vector, shard, chosen[chosen % shards == shard].tolist()) for shard in np.unique(chosen % shards).tolist()]
-            yield pd.DataFrame(out, columns=["qkey", "embedding", "shard", "lists"])
-
-    asked = entries.join(asking.select("vkey").distinct(), "vkey", "left_semi")
-    visiting = durable(asked.mapInPandas(visited, "qkey string, embedding array<float>, shard int, lists array<int>"))
-    per_shard = {r.shard: r["count"] for r in visiting.groupBy("shard").count().collect()}
-    parts = [max(1, -(-per_shard.get(i, 0) // s.queries)) for i in range(shards)]
+    asked = durable(entries.join(asking.select("vkey").distinct(), "vkey", "left_semi").select(F.col("vkey").alias("qkey"), "embedding"))
+    parts = max(1, -(-asked.count() // s.queries))
+    used = [i for i in range(shards) if sizes[i::shards].sum()]
     of = lambda xs, shard: F.element_at(F.array(*[F.lit(x) for x in xs]), shard + 1)
     shard = F.pmod(F.col("list"), F.lit(shards))
-    left = held.withColumn("shard", shard).select("vkey", "first", "embedding", "list", "code", "shard", F.pmod(F.xxhash64("vkey"), of(blocks, F.col("shard"))).cast("int").alias("cb"), F.explode(F.sequence(F.lit(0), of(parts, F.col("shard")) - 1)).alias("qb"))
-    right = visiting.select("qkey", "embedding", "lists", "shard", F.explode(F.sequence(F.lit(0), of(blocks, F.col("shard")) - 1)).alias("cb"), F.pmod(F.xxhash64("qkey"), of(parts, F.col("shard"))).cast("int").alias("qb"))
+    left = held.withColumn("shard", shard).select("vkey", "first", "embedding", "list", "code", "away", "left", "shard", F.pmod(F.xxhash64("vkey"), of(blocks, F.col("shard"))).cast("int").alias("cb"), F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("qb"))
+    visiting = asked.withColumn("shard", F.explode(F.array(*[F.lit(i) for i in used])))
+    right = visiting.select("qkey", "embedding", "shard", F.explode(F.sequence(F.lit(0), of(blocks, F.col("shard")) - 1)).alias("cb"), F.pmod(F.xxhash64("qkey"), F.lit(parts)).cast("int").alias("qb"))
 
     def nearest(c: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
         if not len(c) or not len(q):
             return pd.DataFrame({"qkey": [], "vkey": [], "first": [], "score": []})
         x, y = _vectors(c["embedding"]), _vectors(q["embedding"])
         codes = np.frombuffer(b"".join(c["code"]), np.uint8).reshape(len(c), -1)
-        in_list = {i: np.flatnonzero(c["list"].values == i) for i in np.unique(c["list"].values)}
-        base, lookup = index.padded(y) @ index.centroids.T, index.tables(y)
-        keys, firsts, out = c["vkey"].values, c["first"].values, []
-        for row, (qkey, wanted) in enumerate(zip(q["qkey"], q["lists"], strict=True)):
-            rows = [in_list[i] for i in wanted if i in in_list]
-            if not rows:
-                continue
-            which = np.concatenate(rows)
-            estimate = np.repeat([base[row, i] for i in wanted if i in in_list], [len(r) for r in rows])
-            for m in range(codes.shape[1]):
-                estimate = estimate + lookup[row, m][codes[which, m]]
-            if len(which) > s.rerank:
-                which = which[np.argpartition(-estimate, s.rerank)[: s.rerank]]
-            exact = x[which] @ y[row]
-            best = np.lexsort((firsts[which], -exact))[: s.k + 1]
-            out += zip([qkey] * len(best), keys[which[best]], firsts[which[best]], exact[best], strict=True)
+        names, place = np.unique(c["list"].values, return_inverse=True)
+        members = np.bincount(place)
+        radius = np.zeros(len(names))
+        np.maximum.at(radius, place, c["away"].values)
+        missing, long = c["left"].values, np.sqrt((x**2).sum(1))
+        base, lookup = index.padded(y) @ index.centroids[names].T, index.tables(y)
+        sub, keys, firsts, out = np.arange(codes.shape[1]), c["vkey"].values, c["first"].values, []
+        visits = max(1, round(s.probed * len(names)))
+        for row, qkey in enumerate(q["qkey"]):
+            norm = np.sqrt((y[row] ** 2).sum())
+            estimated = lambda which, row=row: base[row, place[which]] + lookup[row][sub, codes[which]].sum(1)
+            order = np.argsort(-base[row])
+            first = order[: max(visits, int(np.searchsorted(np.cumsum(members[order]), s.rerank)) + 1)]
+            near = np.zeros(len(names), bool)
+            near[first] = True
+            which = np.flatnonzero(near[place])
+            estimate = estimated(which)
+            best = np.argpartition(-estimate, s.rerank)[: s.rerank] if len(which) > s.rerank else np.arange(len(which))
+            chosen, exact = which[best], (x[which[best]] * y[row]).sum(1)
+            mark = np.partition(exact, len(exact) - s.k - 1)[len(exact) - s.k - 1] if len(exact) > s.k else -np.inf
+            # What rounding may add to a bound is far below 1e-12 of the lengths.
+            more = ~near & (base[row] + norm * radius * (1 + 1e-9) + 1e-12 * norm * long.max() >= mark)
+            open_ = np.delete(which, best), np.delete(estimate, best)
+            if more.any():
+                others = np.flatnonzero(more[place])
+                open_ = np.concatenate([open_[0], others]), np.concatenate([open_[1], estimated(others)])
+            rest = open_[0][open_[1] + norm * missing[open_[0]] * (1 + 1e-9) + 1e-12 * norm * long[open_[0]] >= mark]
+            if len(rest):
+                chosen, exact = np.concatenate([chosen, rest]), np.concatenate([exact, (x[rest] * y[row]).sum(1)])
+            kept = np.lexsort((firsts[chosen], -exact))[: s.k + 1]
+            out += zip([qkey] * len(kept), keys[chosen[kept]], firsts[chosen[kept]], exact[kept], strict=True)
         return pd.DataFrame(out, columns=["qkey", "vkey", "first", "score"])
 
     cell = ["shard", "cb", "qb"]
     found = left.groupBy(*cell).cogroup(right.groupBy(*cell)).applyInPandas(nearest, "qkey string, vkey string, first long, score double")
     by_score = Window.partitionBy("qkey").orderBy(F.desc("score"), "first", "vkey")
     top = found.withColumn("nth", F.row_number().over(by_score)).where(F.col("nth") <= s.k + 1).drop("nth")
-    # Ties are settled by id among what was reranked: both cuts above go by an entry's smallest id.
+    # Ties are settled by id: both cuts above go by an entry's smallest id.
     named = top.join(listed.select("vkey", "vec_id"), "vkey")
     by_id = Window.partitionBy("qkey").orderBy(F.desc("score"), "vec_id")
     answers = named.withColumn("nth", F.row_number().over(by_id)).where(F.col("nth") <= s.k + 1)

@@ -121,6 +121,18 @@ def test_search_ties_of_many_different_vectors_go_to_smaller_ids(spark):
     assert [r.vec_id for r in sorted(got, key=lambda r: r["rank"])] == list(range(1, 21))
 
 
+def test_search_misses_none_of_the_nearest(spark):
+    """Lengths that differ widely, and queries away from the rows: the centroids nearest to a query say little."""
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(1500, 24)) * rng.lognormal(0, 1.2, (1500, 1))
+    x[::20] = np.roll(x[::20], 5, axis=1) + 4
+    x = x.astype(np.float32)
+    rows = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    got = ann.search(rows, F.col("vec_id") % 20 == 0).toPandas().sort_values("rank")
+    for q, g in got.groupby("query_id"):
+        assert g.vec_id.tolist() == exact(x.astype(float), np.arange(1500), q, 20)
+
+
 def test_search_few_rows(spark):
     few = spark.createDataFrame([(0, [1.0, 0.0]), (1, [0.5, 0.5]), (20, [0.0, 1.0])], "vec_id long, embedding array<float>")
     got = ann.search(few, F.col("vec_id") % 20 == 0).collect()
