@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
-from strata_time import measures
+from strata_time import measures, workloads
 from strata_time.functions.periods import B, E
 from strata_time.model.types import analog_type
 from strata_time.operators.coalesce import coalesce_sequences, coalesce_timeline
@@ -120,3 +120,12 @@ def test_a_cluster_without_a_shared_folder_is_refused():
 
     with pytest.raises(RuntimeError):
         settled(Rows())
+
+
+@pytest.mark.parametrize("name", ["cp_worked", "cp_incident_not_action"])
+def test_worked_periods_come_from_the_given_tables(spark, sf, duck, name):
+    got = sorted(map(tuple, workloads.queries()[name](spark, sf).select("*").collect()))
+    assert got == sorted(duck.sql(workloads.oracle_sql()[name]).fetchall()) and len(got) > 5
+    if name == "cp_incident_not_action":
+        methods = [r[0] for r in got]
+        assert methods.count("maximal") > methods.count("selected") > 0
