@@ -31,6 +31,7 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -186,6 +187,20 @@ def _sketches(docs: DataFrame, c: NearDedup) -> DataFrame:
     return rows.mapInArrow(run, "row_id long, doc_id long, mark long, n long, node binary, sketch binary, low array<long>")
 
 
+def _sifted(rows: DataFrame, wanted: DataFrame, key: str) -> tuple[DataFrame, DataFrame]:
+    """rows whose ``key`` (a long) is among those of ``wanted``, and a few others (a join with ``wanted``
+    must follow), and the table of bits that they are read with. One row of bits, 16 for each wanted key, goes to every task, so that other rows are not
+    shuffled; a key is passed if its four places are set, and those of a wanted one always are."""
+    words = max(64, wanted.count() // 4)
+    place = lambda s: F.pmod(F.xxhash64(F.lit(s), F.col(key)), F.lit(words * 64))
+    set_ = wanted.select(F.explode(F.array(*[place(s) for s in range(4)])).alias("p")).groupBy(F.expr("p div 64").alias("id"))
+    set_ = set_.agg(F.bit_or(F.expr("shiftleft(1L, cast(p % 64 as int))")).alias("bits"))
+    whole = wanted.sparkSession.range(words).join(set_, "id", "left").agg(F.array_sort(F.collect_list(F.struct("id", F.coalesce("bits", F.lit(0)).alias("bits")))).alias("x"))
+    whole = durable(whole.select(F.transform("x", lambda x: x["bits"]).alias("sieve")))
+    bit = lambda s: F.getbit(F.col("sieve")[(place(s) / 64).cast("int")], (place(s) % 64).cast("int")) == 1
+    return rows.join(F.broadcast(whole), reduce(lambda a, b: a & b, [bit(s) for s in range(4)])).drop("sieve"), whole
+
+
 def _confirmed(pairs: DataFrame, nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
     """pairs (a, b) of nodes -> those whose full sets reach the limit. nodes (node, place), source (d, mark, text)."""
     percent = round(100 * c.similarity)
@@ -202,13 +217,14 @@ def _confirmed(pairs: DataFrame, nodes: DataFrame, source: DataFrame, c: NearDed
                     keep.append(similar(shingle_set(x, c.words), last[1], percent))
                 yield p.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    # Written, so that its size is known: where few texts are asked for, they are not shuffled all.
+    # Texts that are not asked for are left out where they are read, however many are asked for.
     asked = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
     wanted = durable(asked.join(nodes.select("node", "place.d", "place.mark"), "node"))
-    used = source.join(wanted, ["d", "mark"]).dropDuplicates(["node"]).select("node", "text")
+    few, sieve = _sifted(source, wanted, "mark")
+    used = few.join(wanted, ["d", "mark"]).dropDuplicates(["node"]).select("node", "text")
     with_a = pairs.join(used.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a")
     out = durable(with_a.join(used.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb").mapInArrow(run, "a binary, b binary"))
-    release(wanted)
+    release(wanted, sieve)
     return out
 
 
@@ -263,15 +279,17 @@ def _links(nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
             q = p[["a", "b"]].assign(estimate=e)
             yield q[q["estimate"] >= c.least_estimate(p["na"].to_numpy(float), p["nb"].to_numpy(float))]
 
-    def stars(listed: DataFrame, seeds: tuple[int, ...]) -> DataFrame:
+    def stars(listed: DataFrame, seeds: tuple[int, ...], own: bool) -> DataFrame:
         """listed (node, v, hot, part): every member against some leaders of its lists, chosen by
-        hash; its best one of another part is confirmed. Hot lists have leaders of their own, so
-        that a member of a large group meets many."""
-        rank = lambda s: F.xxhash64(F.lit(s), F.when(F.col("hot"), F.col("v")).otherwise(0), "node")
+        hash; its best one of another part is confirmed. At first a hot list has one leader, and
+        hot lists of one group mostly the same one. With ``own`` each hot list has leaders of its
+        own, so that a member that is still apart from its group meets many."""
+        rank = lambda s: F.xxhash64(F.lit(s), F.when(F.col("hot") & F.lit(own), F.col("v")).otherwise(0), "node")
         leaders = [f"l{s}" for s in seeds]
-        some = listed.groupBy("v", "salt").agg(*[F.min(F.struct(rank(s), "node", "part")).alias(f"l{s}") for s in seeds], F.count("*").alias("here"), F.max("salts").alias("salts"))
-        led = some.groupBy("v").agg(*[F.min(x).alias(x) for x in leaders], F.sum("here").alias("here"), F.max("salts").alias("salts")).where("here > 1")
-        star = listed.select("node", "part", "v", "salt").join(_spread(led).select("v", "salt", F.array(*leaders).alias("ls")), ["v", "salt"])
+        some = listed.groupBy("v", "salt").agg(*[F.min(F.struct(rank(s), "node", "part")).alias(f"l{s}") for s in seeds], F.count("*").alias("here"), F.max("salts").alias("salts"), F.first("hot").alias("hot"))
+        led = some.groupBy("v").agg(*[F.min(x).alias(x) for x in leaders], F.sum("here").alias("here"), F.max("salts").alias("salts"), F.first("hot").alias("hot")).where("here > 1")
+        most = F.when(F.col("hot") & F.lit(not own), 1).otherwise(len(seeds))
+        star = listed.select("node", "part", "v", "salt").join(_spread(led).select("v", "salt", F.slice(F.array(*leaders), 1, most).alias("ls")), ["v", "salt"])
         star = star.select("node", "part", F.explode("ls").alias("x")).where("part <> x.part").select(F.col("node").alias("a"), F.col("x.node").alias("b")).distinct()
         rated = star.join(of("a"), "a").join(of("b"), "b").where(near).mapInPandas(estimated, "a binary, b binary, estimate double")
         best = durable(rated.groupBy("a").agg(F.max(F.struct("estimate", "b")).alias("x")).select("a", F.col("x.b").alias("b")))
@@ -279,7 +297,7 @@ def _links(nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
         release(best)
         return out
 
-    first = stars(member.withColumn("part", F.col("node")), (1, 2, 3))
+    first = stars(member.withColumn("part", F.col("node")), (1, 2, 3), False)
     joined = connected_components(first)
     for seeds in ((4, 5, 6), (7, 8, 9)):  # large lists again, between the parts that they still have
         warm = durable(member.where("hot").join(joined, "node", "left").select("node", "v", "salt", "salts", "hot", F.coalesce("component", "node").alias("part")))
@@ -287,7 +305,7 @@ def _links(nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
         if left.isEmpty():
             release(warm, left)
             break
-        more = stars(warm.join(left, ["v", "salt"]), seeds)
+        more = stars(warm.join(left, ["v", "salt"]), seeds, True)
         former, first = first, durable(first.unionByName(more))
         release(joined, warm, left, more, former)
         joined = connected_components(first)

@@ -8,8 +8,10 @@ import re
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from strata_time.llm import decontamination, near_dedup, secret_scan, sentencepiece_codec, suffix_dedup
+from strata_time.llm.components import connected_components
 
 from .conftest import BASE, ROWS
 
@@ -216,6 +218,27 @@ def test_components_of_many_copies_and_shared_passages(spark):
     assert sum(r.first for r in got.values()) == len(set(label))
 
 
+def test_texts_that_no_pair_asks_for_are_left_out_where_they_are_read(spark):
+    """Every wanted key is passed, hardly any other, and no join but that with one row of bits is needed for it."""
+    rows = spark.range(20_000).select(F.xxhash64("id").alias("mark"), "id")
+    wanted = rows.where("id % 5 = 0").select("mark")
+    few, _ = near_dedup._sifted(rows, wanted, "mark")
+    assert few.columns == rows.columns
+    assert few.where("id % 5 = 0").count() == 4000
+    assert few.count() < 4200
+    assert "Exchange hash" not in few._jdf.queryExecution().executedPlan().toString()
+    none, _ = near_dedup._sifted(rows, wanted.where("false"), "mark")
+    assert none.count() == 0
+
+
+def test_components_of_few_edges_equal_those_of_rounds(spark):
+    rng = np.random.default_rng(5)
+    edges = spark.createDataFrame([(int(a), int(b)) for a, b in rng.integers(0, 400, (330, 2))] + [(7, 7)], "a long, b long")
+    rows = lambda few: sorted(map(tuple, connected_components(edges, few=few).collect()))
+    assert rows(10_000) == rows(0)
+    assert connected_components(edges.where("false")).count() == 0
+
+
 def test_near_dedup_odd_rows(odd, none):
     got = near_dedup.group(odd).collect()
     assert len(got) == len(ROWS)
