@@ -242,25 +242,25 @@ def _mixed(listed: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def _members(nodes: DataFrame, c: NearDedup) -> DataFrame:
-    """nodes (node, low) -> the lists of every node: node, v, hot, and the list's share (salt of salts)."""
-    held = nodes.select("node", F.explode("low").alias("v"))
+    """nodes (node, n, low) -> the lists of every node: node, n, v, hot, and the list's share (salt of salts)."""
+    held = nodes.select("node", "n", F.explode("low").alias("v"))
     lists = durable(held.groupBy("v").agg(F.count("*").alias("size")).where("size > 1"))
     total = lists.agg(F.sum("size")).first()[0] or 0
     # At most a thousand values can hold more than a thousandth of all members, so they are broadcast.
     salts = F.when(F.col("size") * 1000 > total, F.ceil(F.col("size") / c.split)).otherwise(1).cast("int")
     sized = lists.withColumn("salts", salts)
     heavy = F.broadcast(sized.where(F.col("size") * 1000 > total).select("v", "salts"))
-    salted = held.join(heavy, "v", "left").select("node", "v", F.pmod(F.xxhash64("node"), F.coalesce("salts", F.lit(1))).cast("int").alias("salt"))
-    known = salted.join(_spread(sized).select("v", "salt", "size"), ["v", "salt"], "left").select("node", F.struct("v", F.coalesce("size", F.lit(1)).alias("size")).alias("x"))
-    by_node = known.groupBy("node").agg(F.array_sort(F.collect_list("x")).alias("xs"))
+    salted = held.join(heavy, "v", "left").select("node", "n", "v", F.pmod(F.xxhash64("node"), F.coalesce("salts", F.lit(1))).cast("int").alias("salt"))
+    known = salted.join(_spread(sized).select("v", "salt", "size"), ["v", "salt"], "left").select("node", "n", F.struct("v", F.coalesce("size", F.lit(1)).alias("size")).alias("x"))
+    by_node = known.groupBy("node").agg(F.first("n").alias("n"), F.array_sort(F.collect_list("x")).alias("xs"))
     cool, warm = F.filter("xs", lambda x: x["size"] <= c.hot), F.filter("xs", lambda x: x["size"] > c.hot)
     # Cool keys needed: (share of cool values that a pair at the limit may not have in common) ** keys <= miss.
     unlike = F.least((1 - c.similarity) * F.size("xs") / F.greatest(F.size("cool"), F.lit(1)), F.lit(0.999))
     keys = F.ceil(F.lit(float(np.log(c.miss))) / F.log(unlike)).cast("int")
     chosen = F.concat(F.slice("cool", 1, F.col("keys")), F.when((F.size("cool") < F.col("keys")) & (F.size("warm") > 0), F.slice("warm", 1, c.warm)).otherwise(F.slice("warm", 1, 0)))
-    picked = by_node.select("node", "xs", cool.alias("cool"), warm.alias("warm")).withColumn("keys", keys).select("node", F.explode(chosen).alias("x")).where("x.size > 1")
+    picked = by_node.select("node", "n", "xs", cool.alias("cool"), warm.alias("warm")).withColumn("keys", keys).select("node", "n", F.explode(chosen).alias("x")).where("x.size > 1")
     salts = F.ceil(F.col("x.size") / c.split).cast("int")
-    out = picked.select("node", F.col("x.v").alias("v"), (F.col("x.size") > c.hot).alias("hot"), salts.alias("salts"), F.pmod(F.xxhash64("node"), salts).cast("int").alias("salt"))
+    out = picked.select("node", "n", F.col("x.v").alias("v"), (F.col("x.size") > c.hot).alias("hot"), salts.alias("salts"), F.pmod(F.xxhash64("node"), salts).cast("int").alias("salt"))
     out = durable(out)
     release(lists)
     return out
@@ -270,7 +270,7 @@ def _links(nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
     """nodes (node, place, n, sketch, low), source (d, mark, text) -> confirmed links (a, b) that connect all that is connected."""
     member = _members(nodes, c)
     sketch = nodes.select("node", "n", "sketch")
-    of = lambda side: sketch.select(F.col("node").alias(side), F.col("n").alias("n" + side), F.col("sketch").alias("s" + side))
+    of = lambda side: sketch.select(F.col("node").alias(side), F.col("sketch").alias("s" + side))
     near = (F.col("na") >= c.similarity * F.col("nb")) & (F.col("nb") >= c.similarity * F.col("na"))
 
     def estimated(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -280,18 +280,20 @@ def _links(nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
             yield q[q["estimate"] >= c.least_estimate(p["na"].to_numpy(float), p["nb"].to_numpy(float))]
 
     def stars(listed: DataFrame, seeds: tuple[int, ...], own: bool) -> DataFrame:
-        """listed (node, v, hot, part): every member against some leaders of its lists, chosen by
-        hash; its best one of another part is confirmed. At first a hot list has one leader, and
+        """listed (node, n, v, hot, part): every member against some leaders of its lists, chosen by
+        hash; sizes that rule a pair out are met before sketches are fetched, and a member's best
+        leader of another part is confirmed. At first a hot list has one leader, and
         hot lists of one group mostly the same one. With ``own`` each hot list has leaders of its
         own, so that a member that is still apart from its group meets many."""
         rank = lambda s: F.xxhash64(F.lit(s), F.when(F.col("hot") & F.lit(own), F.col("v")).otherwise(0), "node")
         leaders = [f"l{s}" for s in seeds]
-        some = listed.groupBy("v", "salt").agg(*[F.min(F.struct(rank(s), "node", "part")).alias(f"l{s}") for s in seeds], F.count("*").alias("here"), F.max("salts").alias("salts"), F.first("hot").alias("hot"))
+        some = listed.groupBy("v", "salt").agg(*[F.min(F.struct(rank(s), "node", "part", "n")).alias(f"l{s}") for s in seeds], F.count("*").alias("here"), F.max("salts").alias("salts"), F.first("hot").alias("hot"))
         led = some.groupBy("v").agg(*[F.min(x).alias(x) for x in leaders], F.sum("here").alias("here"), F.max("salts").alias("salts"), F.first("hot").alias("hot")).where("here > 1")
         most = F.when(F.col("hot") & F.lit(not own), 1).otherwise(len(seeds))
-        star = listed.select("node", "part", "v", "salt").join(_spread(led).select("v", "salt", F.slice(F.array(*leaders), 1, most).alias("ls")), ["v", "salt"])
-        star = star.select("node", "part", F.explode("ls").alias("x")).where("part <> x.part").select(F.col("node").alias("a"), F.col("x.node").alias("b")).distinct()
-        rated = star.join(of("a"), "a").join(of("b"), "b").where(near).mapInPandas(estimated, "a binary, b binary, estimate double")
+        star = listed.select("node", "part", F.col("n").alias("na"), "v", "salt").join(_spread(led).select("v", "salt", F.slice(F.array(*leaders), 1, most).alias("ls")), ["v", "salt"])
+        star = star.select("node", "part", "na", F.explode("ls").alias("x")).where("part <> x.part")
+        star = star.select(F.col("node").alias("a"), F.col("x.node").alias("b"), "na", F.col("x.n").alias("nb")).where(near).distinct()
+        rated = star.join(of("a"), "a").join(of("b"), "b").mapInPandas(estimated, "a binary, b binary, estimate double")
         best = durable(rated.groupBy("a").agg(F.max(F.struct("estimate", "b")).alias("x")).select("a", F.col("x.b").alias("b")))
         out = _confirmed(best, nodes, source, c)
         release(best)
@@ -300,23 +302,27 @@ def _links(nodes: DataFrame, source: DataFrame, c: NearDedup) -> DataFrame:
     first = stars(member.withColumn("part", F.col("node")), (1, 2, 3), False)
     joined = connected_components(first)
     for seeds in ((4, 5, 6), (7, 8, 9)):  # large lists again, between the parts that they still have
-        warm = durable(member.where("hot").join(joined, "node", "left").select("node", "v", "salt", "salts", "hot", F.coalesce("component", "node").alias("part")))
+        warm = durable(member.where("hot").join(joined, "node", "left").select("node", "n", "v", "salt", "salts", "hot", F.coalesce("component", "node").alias("part")))
         left = durable(_mixed(warm, ["v"]).select("v", "salt"))
         if left.isEmpty():
             release(warm, left)
             break
-        more = stars(warm.join(left, ["v", "salt"]), seeds, True)
+        listed = warm.join(left, ["v", "salt"])
+        more = stars(listed, seeds, True)
+        few = more.count() * 5 < listed.select("node").distinct().count()
         former, first = first, durable(first.unionByName(more))
         release(joined, warm, left, more, former)
         joined = connected_components(first)
+        if few:  # leaders join up little of what is left: the blocks compare it whole
+            break
 
     # What the stars left apart: lists with several components, block against block.
-    now = durable(member.join(joined, "node", "left").select("node", "v", "salt", "salts", F.coalesce("component", "node").alias("part")))
+    now = durable(member.join(joined, "node", "left").select("node", "n", "v", "salt", "salts", F.coalesce("component", "node").alias("part")))
     apart = _mixed(now, ["v"])
     # A list of several blocks is first split by length: similar sets lie in one band or the next.
     band = F.floor(F.log("n") / F.log(F.lit(1 / c.similarity))).cast("int")
     bands = F.when(F.col("size") > c.block, F.array("band", F.col("band") + 1)).otherwise(F.array(F.lit(-1)))
-    dealt = durable(now.join(apart.select("v", "salt", "size"), ["v", "salt"]).join(nodes.select("node", "n"), "node").withColumn("band", band).withColumn("cell", F.explode(bands)).drop("size"))
+    dealt = durable(now.join(apart.select("v", "salt", "size"), ["v", "salt"]).withColumn("band", band).withColumn("cell", F.explode(bands)).drop("size"))
     release(joined, now)
     banded = _mixed(dealt, ["v", "cell"]).select("v", "cell", "salt", F.ceil(F.col("size") / c.block).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")

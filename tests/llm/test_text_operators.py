@@ -239,6 +239,40 @@ def test_components_of_few_edges_equal_those_of_rounds(spark):
     assert connected_components(edges.where("false")).count() == 0
 
 
+def joined_rows(spark, column, run):
+    """What ``run`` returns, and the rows of all joins on a column that it made."""
+    store = spark._jsparkSession.sharedState().statusStore()
+    first, out = store.executionsCount(), run()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(30_000)
+    total = 0
+    for k in range(first, store.executionsCount()):
+        at = store.executionsList().apply(k).executionId()
+        values, nodes = store.executionMetrics(at), store.planGraph(at).allNodes()
+        for node in map(nodes.apply, range(nodes.size())):
+            for m in map(node.metrics().apply, range(node.metrics().size())):
+                if node.name().endswith("Join") and f"[{column}#" in node.desc() and m.name() == "number of output rows" and values.contains(m.accumulatorId()):
+                    total += int(values.apply(m.accumulatorId()).replace(",", ""))
+    return out, total
+
+
+def test_near_dedup_fetches_few_sketches(spark):
+    """A passage that all texts share, with ends of many lengths: pairs that sizes rule out get no sketches."""
+    rng = random.Random(1)
+    common = " ".join(f"c{i}" for i in range(60))
+    texts = [common + "".join(f" u{rng.random()}" for _ in range(int(1.35 ** (k % 12) * 4))) for k in range(240)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    c = near_dedup.NearDedup()
+    got, made = joined_rows(spark, "a", lambda: {r.doc_id: r.component_id for r in near_dedup.group(docs, c).collect()})
+    sets = [near_dedup.shingle_set(t, c.words) for t in texts]
+    pairs = [(i, j) for i in range(240) for j in range(i) if near_dedup.similar(sets[i], sets[j], 80)]
+    least = list(range(240))
+    for _ in texts:
+        for i, j in pairs:
+            least[i] = least[j] = min(least[i], least[j])
+    assert got == dict(enumerate(least)) and 50 < len(set(least)) < 240
+    assert made < 30 * len(texts)
+
+
 def test_near_dedup_odd_rows(odd, none):
     got = near_dedup.group(odd).collect()
     assert len(got) == len(ROWS)
